@@ -313,7 +313,7 @@ def levenshtein(a, b):
 
 
 def brute_lines(spark, rows, percent, min_chars):
-    norm = lambda x: re.sub(r"[^\S\n]+", " ", x.lower()).strip(" ")
+    norm = lambda x: re.sub(r"[\W_]+", " ", x.lower()).strip(" ")
     at = [(i, p, norm(x)) for i, t in rows if t is not None for p, x in enumerate(t.split("\n"))]
     at = [x for x in at if len(x[2]) >= min_chars]
     lines = sorted({x[2] for x in at})
@@ -358,7 +358,7 @@ def test_line_dedup_stays_native(spark):
 
 
 def test_block_choice_never_changes_the_radius():
-    assert [line_dedup._block_count(n) for n in (0, 10**6, 10**8, 10**10)] == [4, 4, 5, 6]
+    assert [line_dedup._block_count(n) for n in (0, 10**5, 10**7, 10**9)] == [4, 4, 5, 6]
 
 
 def test_shards_match_the_mixture(spark):
