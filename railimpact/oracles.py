@@ -5,7 +5,7 @@ from __future__ import annotations
 from .sources.fixtures import EVENTS, MAIN_EVENTS
 
 _EVENTS = ", ".join(f"({e}, {d}, {s}, {m}, {s + m // 30 - 1})" for e, d, s, m, _ in EVENTS)
-_REMOVED = " UNION ALL ".join(f"SELECT {e} AS event_id, u, v FROM links WHERE {rule}" for e, *_, rule in EVENTS)
+_REMOVED = " UNION ALL ".join(f"SELECT {e} AS event_id, u, v, line FROM links WHERE {rule}" for e, *_, rule in EVENTS)
 
 NET = f"""
 ev(event_id, day, slot, minutes, last_slot) AS (VALUES {_EVENTS}),
@@ -139,4 +139,17 @@ ORACLES = {
     "set_except": _with(NET, "SELECT o, d FROM aff WHERE event_id = 4 EXCEPT ALL SELECT o, d FROM aff WHERE event_id = 1"),
     "set_union": _with(NET, "SELECT o, d FROM aff WHERE event_id = 2 UNION SELECT o, d FROM aff WHERE event_id = 5"),
     "gen_sequence": _with(NET, "SELECT event_id, CAST(unnest(range(slot, last_slot + 1)) AS INT) AS slot FROM ev"),
+    "near_services": _with(STOPS, f"SELECT station_id, service, access FROM ({'SELECT n_nationkey AS station_id, service, round(min(sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2)), 4) AS access FROM stops, nation WHERE sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2) < 500 GROUP BY 1, 2'})"),
+    "candidate_routes": _with(f"{NET}, {STOPS}", """, near AS (
+        SELECT n_nationkey AS s, service AS k, round(min(sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2)), 4) AS w FROM stops, nation
+        WHERE sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2) < 500 GROUP BY 1, 2),
+      chg AS (SELECT a.service AS a, b.service AS b, min(round(sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2), 4)) AS w FROM stops a, stops b WHERE a.service <> b.service AND sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2) < 500 GROUP BY 1, 2)
+      SELECT event_id, o, d, 'B' || p.k AS signature, 1 AS n_legs, round(p.w + q.w, 4) AS walk_m FROM aff JOIN near p ON p.s = o JOIN near q ON q.s = d AND q.k = p.k
+      UNION ALL SELECT event_id, o, d, 'B' || p.k || '>B' || q.k, 2, round(p.w + chg.w + q.w, 4) FROM aff JOIN near p ON p.s = o JOIN chg ON chg.a = p.k JOIN near q ON q.s = d AND q.k = chg.b"""),
+    "features_event": _with(NET, """, lines AS (SELECT event_id, count(*) AS n, max((line = 0)::INT) AS l0, max((line = 1)::INT) AS l1, max((line = 2)::INT) AS l2, max((line = 3)::INT) AS l3, max((line = 4)::INT) AS l4 FROM removed GROUP BY 1),
+      hit AS (SELECT DISTINCT event_id, unnest([u, v]) AS t FROM removed),
+      gap AS (SELECT event_id, s, min(h) AS g FROM hit JOIN (SELECT o AS s, d AS t, hops AS h FROM hops UNION ALL SELECT n_nationkey, n_nationkey, 0 FROM nation) USING (t) GROUP BY 1, 2)
+      SELECT a.event_id, o, d, concat_ws(',', slot, n, count(*) OVER (PARTITION BY a.event_id), l0, l1, l2, l3, l4, o // 5, o % 5, d // 5, d % 5, d_normal, p.g, q.g) AS f
+      FROM aff a JOIN lines USING (event_id) JOIN ev USING (event_id) LEFT JOIN gap p ON p.event_id = a.event_id AND p.s = o LEFT JOIN gap q ON q.event_id = a.event_id AND q.s = d"""),
+    "stream_boardings_batch": "SELECT CAST(epoch(time_bucket(INTERVAL 30 MINUTES, ts)) AS BIGINT) AS start_s, CAST(json_extract_string(props, '$.k') AS INT) % 25 AS stop, count(*) AS n FROM events WHERE event_type IN ('click', 'view') GROUP BY 1, 2",
 }

@@ -7,7 +7,7 @@ from functools import cached_property
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import impact, network, regulars
+from ..operators import access, impact, methods, network, regulars, routes
 from ..sources import fixtures
 
 
@@ -64,6 +64,42 @@ class Context:
     def labels(self) -> DataFrame:
         return impact.labels(self.journeys, self.past, self.regulars, self.affected, self.main_events)
 
+    @cached_property
+    def removed(self) -> DataFrame:
+        return fixtures.removed_links(self.spark, self.sf_dir)
+
+    @cached_property
+    def stops(self) -> DataFrame:
+        return fixtures.bus_stops(self.spark, self.sf_dir)
+
+    @cached_property
+    def near(self) -> DataFrame:
+        return routes.near_services(self.stops, fixtures.stations(self.spark, self.sf_dir))
+
+    @cached_property
+    def candidates(self) -> DataFrame:
+        return routes.candidates(self.affected, self.near, routes.transfers(access.walk_edges(self.stops), self.stops))
+
+    @cached_property
+    def observed(self) -> DataFrame:
+        return routes.observed(fixtures.attempts(self.spark, self.sf_dir, self.affected, self.hops), self.removed)
+
+    @cached_property
+    def labelled_routes(self) -> DataFrame:
+        return routes.labelled(self.candidates, self.observed)
+
+    @cached_property
+    def profiled(self) -> DataFrame:
+        return routes.max_cosine(routes.profile(self.labelled_routes))
+
+    @cached_property
+    def event_points(self) -> DataFrame:
+        return methods.event_features(self.main_events, self.affected, self.removed, self.hops)
+
+    def errors(self, rounds: int) -> DataFrame:
+        points = self.labels.join(self.event_points, ["event_id", "o", "d"]).select("event_id", "o", "d", "stay_ratio", "delay", "f")
+        return methods.leave_one_out(points, self.profiled, fixtures.MAIN_EVENTS, rounds)
+
     @cached_property
     def fixture_errors(self) -> DataFrame:
         """Errors by rule for two methods and ten rounds, to check measures without a model."""

@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from .operators import access, evaluate, impact, network, regulars
+from .operators import access, evaluate, impact, methods, network, regulars, routes
 from .plans.context import Context
 from .sources import fixtures
+from .streaming import live
 
 QUERIES = {}
 
@@ -234,3 +235,70 @@ def set_union(c):
 @query
 def gen_sequence(c):
     return c.events.where("last_slot >= slot").select("event_id", F.explode(F.sequence("slot", "last_slot")).alias("slot"))
+
+
+@query
+def near_services(c):
+    return c.near
+
+
+@query
+def candidate_routes(c):
+    return c.candidates
+
+
+@query
+def real_routes(c):
+    return c.observed
+
+
+@query
+def pattern_share(c):
+    return routes.pattern_share(c.observed)
+
+
+@query
+def route_imbalance(c):
+    return routes.imbalance(c.labelled_routes)
+
+
+@query
+def route_similarity(c):
+    return c.profiled.select("event_id", "o", "d", "signature", "label", F.round("similarity", 6).alias("similarity"))
+
+
+@query
+def negatives_weighted(c):
+    return routes.negatives(c.profiled, 3, 7).select("event_id", "o", "d", "signature", F.round("similarity", 6).alias("similarity"))
+
+
+@query
+def negatives_uniform(c):
+    return routes.negatives(c.profiled, 3, 7, power=0.0).select("event_id", "o", "d", "signature", F.round("similarity", 6).alias("similarity"))
+
+
+@query
+def features_event(c):
+    return c.event_points.select("event_id", "o", "d", F.array_join(F.transform("f", lambda x: x.cast("int").cast("string")), ",").alias("f"))
+
+
+@query
+def od_points(c):
+    return methods.od_points(c.profiled)
+
+
+@query
+def method_errors(c):
+    """Five methods and the constant, six events, two rounds (rounds is a parameter of the operator)."""
+    return c.errors(2)
+
+
+@query
+def method_summary(c):
+    return methods.summary(c.errors(2))
+
+
+@query
+def stream_boardings_batch(c):
+    """The batch form of the live boardings; a test holds the stream against it."""
+    return live.boardings(raw("events")(c).withColumn("t", F.col("ts").cast("timestamp")))
