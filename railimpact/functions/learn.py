@@ -34,16 +34,18 @@ class SVR:
     def fit(self, x: np.ndarray, y: np.ndarray) -> SVR:
         self.x, k = x, rbf(x, x, self.gamma) + 1.0
         self.beta = np.zeros(len(y))
-        f = np.zeros(len(y))
+        f, c, diag, goal, rows = np.zeros(len(y)), float(self.c), np.diag(k).tolist(), y.tolist(), list(k)
         for _ in range(self.sweeps):
             most = 0.0
             for i in range(len(y)):
-                r = self.beta[i] - (f[i] - y[i]) / k[i, i]
-                new = np.clip(np.sign(r) * max(0.0, abs(r) - self.eps / k[i, i]), -self.c, self.c)
-                if (step := new - self.beta[i]) != 0.0:
-                    f += step * k[:, i]
+                old = float(self.beta[i])
+                r = old - (float(f[i]) - goal[i]) / diag[i]
+                size = min(max(0.0, abs(r) - self.eps / diag[i]), c)
+                new = size if r > 0 else -size
+                if new != old:
+                    f += (new - old) * rows[i]
                     self.beta[i] = new
-                    most = max(most, abs(step))
+                    most = max(most, abs(new - old))
             if most < 1e-4 * self.c:
                 break
         return self

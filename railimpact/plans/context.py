@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..operators import access, impact, methods, network, regulars, routes
 from ..sources import fixtures
+from .tables import staged
 
 
 class Context:
@@ -97,8 +98,11 @@ class Context:
         return methods.event_features(self.main_events, self.affected, self.removed, self.hops)
 
     def errors(self, rounds: int) -> DataFrame:
+        # The network tables are bounded by stations and feed every branch below: computed once.
+        self.hops = staged(self.hops, "hops")
+        self.affected = staged(self.affected, "affected")
         points = self.labels.join(self.event_points, ["event_id", "o", "d"]).select("event_id", "o", "d", "stay_ratio", "delay", "f")
-        return methods.leave_one_out(points, self.profiled, fixtures.MAIN_EVENTS, rounds)
+        return methods.leave_one_out(staged(points, "points"), staged(self.profiled, "routes"), fixtures.MAIN_EVENTS, rounds)
 
     @cached_property
     def fixture_errors(self) -> DataFrame:
