@@ -173,6 +173,6 @@ def eliminate(x: np.ndarray, y: np.ndarray, fold: np.ndarray) -> np.ndarray:
 
 def tuned_svr(x: np.ndarray, y: np.ndarray, fold: np.ndarray) -> SVR:
     sd, p = max(float(y.std()), 1e-6), max(1, x.shape[1])
-    grid = [(c * sd, e * sd, g / p) for c in (1.0, 10.0) for e in (0.05, 0.2) for g in (0.1, 1.0)]
-    best = min(grid, key=lambda q: cv_mae(lambda: SVR(*q, sweeps=40), x, y, fold))
+    grid = [(c * sd, e * sd, g / p) for c in (1.0, 10.0) for e in (0.1,) for g in (0.1, 1.0)]
+    best = min(grid, key=lambda q: cv_mae(lambda: SVR(*q, sweeps=15), x, y, fold))
     return SVR(*best).fit(x, y)

@@ -289,13 +289,13 @@ def od_points(c):
 
 @query
 def method_errors(c):
-    """Five methods and the constant, six events, two rounds (rounds is a parameter of the operator)."""
-    return c.errors(2)
+    """Five methods and the constant, six events, one round (rounds is a parameter of the operator)."""
+    return c.errors(1)
 
 
 @query
 def method_summary(c):
-    return methods.summary(c.errors(2))
+    return methods.summary(c.errors(1))
 
 
 @query
