@@ -93,7 +93,11 @@ class Benchmark:
         self.weight = {h: float(np.log(1 + len(kept) / c)) for h, c in holders.items()}
         self.other = float(np.log(1 + max(1, len(kept))))
         self.known = {int(w): np.array(sorted({h for s, n in zip(self.sets, self.size) if min(n, k) == w for h in s.tolist()}), dtype=np.uint64) for w in {min(int(n), k) for n in self.size}}
-        self.index = HammingBlocks(packed(np.stack([votes(s).sum(axis=0) for s in self.sets]))) if kept else None
+        # One index per item size: a window is only ever compared with items of its own size.
+        self.index = {}
+        for size in np.unique(self.size):
+            at = np.flatnonzero(self.size == size)
+            self.index[int(size)] = (at, HammingBlocks(packed(np.stack([votes(self.sets[i]).sum(axis=0) for i in at]))))
 
     def similarity(self, window: np.ndarray, item: int) -> float:
         a, b = set(window.tolist()), set(self.sets[item].tolist())
@@ -105,7 +109,7 @@ class Benchmark:
         """Item ids whose similarity to some window of the item's size reaches percent, with the best one."""
         words = _words(text)
         out: dict[int, float] = {}
-        if not words or self.index is None:
+        if not words or not self.index:
             return out
         hashes = self.hasher.hashes(words)
         for width, known in self.known.items():
@@ -132,9 +136,9 @@ class Benchmark:
                 first = min(at + 4096, end, stop - n + 1) - at
                 if first <= 0:
                     continue
-                q, i = self.index.within(packed(sums[n : n + first] - sums[:first]))
-                same = self.size[i] == size
-                for a, item in zip(q[same].tolist(), i[same].tolist()):
+                at_size, index = self.index[int(size)]
+                q, i = index.within(packed(sums[n : n + first] - sums[:first]))
+                for a, item in zip(q.tolist(), at_size[i].tolist()):
                     got = self.similarity(s[at + a : at + a + n], item)
                     if got * 100 >= self.percent:
                         name = int(self.ids[item])
