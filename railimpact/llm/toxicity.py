@@ -42,9 +42,16 @@ class ToxicityParams:
 
 
 def subwords(token: str, p: ToxicityParams) -> list[int]:
+    """The buckets of a token's distinct character n-grams, in no order."""
     w = f"<{token.strip(EDGE)}>"
-    data = {w} | {w[i : i + k] for k in p.sizes for i in range(len(w) - k + 1)}
-    return [zlib.crc32(x.encode("utf-8", "surrogatepass")) % p.buckets for x in sorted(data)]
+    if w.isascii():  # one sign is one byte: cut bytes, not signs
+        w = w.encode()
+    data = {w}
+    for k in p.sizes:
+        data.update([w[i : i + k] for i in range(len(w) - k + 1)])
+    if isinstance(w, str):
+        data = [x.encode("utf-8", "surrogatepass") for x in data]
+    return [x % p.buckets for x in map(zlib.crc32, data)]
 
 
 class SubwordBags(dict):
