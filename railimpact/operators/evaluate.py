@@ -37,3 +37,9 @@ def stability_cdf(errors: DataFrame) -> DataFrame:
 def event_share(labels: DataFrame) -> DataFrame:
     n = labels.groupBy("event_id").agg(F.count("*").alias("pairs"))
     return n.withColumn("share", F.round(F.col("pairs") / F.sum("pairs").over(Window.partitionBy()), 6))
+
+
+def stability_spread(errors: DataFrame) -> DataFrame:
+    """Deviation and quartile distance of the rounds' offsets: smaller is stabler."""
+    q = lambda p: F.percentile("offset", F.lit(p))
+    return stability_cdf(errors).groupBy("method").agg(F.round(F.stddev_samp("offset"), 6).alias("sd"), F.round(q(0.75) - q(0.25), 6).alias("iqr"))

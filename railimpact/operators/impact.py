@@ -20,3 +20,40 @@ def labels(journeys: DataFrame, past: DataFrame, regulars: DataFrame, affected:
 def choice_summary(labels: DataFrame) -> DataFrame:
     """Shares of pairs with a stay ratio under one half and of delays under 50 minutes, by event."""
     return labels.groupBy("event_id").agg(F.round(F.avg((F.col("stay_ratio") < 0.5).cast("int")), 6).alias("low_stay_share"), F.round(F.avg((F.col("delay") < 50).cast("int")), 6).alias("short_delay_share"), F.count("*").alias("pairs"))
+
+
+def working_days_before(events: DataFrame, days: int = 60) -> DataFrame:
+    """(event_id, n_days): working days of each event's lookback, with or without journeys."""
+    day = F.explode(F.sequence(F.col("day") - days, F.col("day") - 1)).alias("d")
+    return events.select("event_id", day).where("d >= 0 AND d % 7 NOT IN (0, 6)").groupBy("event_id").agg(F.count("*").alias("n_days"))
+
+
+def normal_ridership(past: DataFrame, events: DataFrame, days: int = 60) -> DataFrame:
+    """Mean journeys a working day in the event's hours, by event and pair; days without a journey count as zero."""
+    n = past.groupBy("event_id", "o", "d").agg(F.count("*").alias("trips"))
+    return n.join(F.broadcast(working_days_before(events, days)), "event_id").select("event_id", "o", "d", F.round(F.try_divide("trips", "n_days"), 6).alias("daily"))
+
+
+def normal_minutes(past: DataFrame, affected: DataFrame) -> DataFrame:
+    """Mean normal minutes of affected pairs; a pair never travelled gets 4 + 2.5 a hop and observed = false."""
+    t = past.groupBy("event_id", "o", "d").agg(F.avg("minutes").alias("t"))
+    return affected.join(t, ["event_id", "o", "d"], "left").select("event_id", "o", "d", F.round(F.coalesce("t", 4 + 2.5 * F.col("d_normal")), 4).alias("minutes"), F.col("t").isNotNull().alias("observed"))
+
+
+def labels_ridership(journeys: DataFrame, past: DataFrame, affected: DataFrame, events: DataFrame, days: int = 60) -> DataFrame:
+    """Stay ratio on ridership: journeys of the event's hours over the mean of such hours before, by affected pair."""
+    e = F.broadcast(events.selectExpr("event_id", "day AS day0", "slot AS slot0", "last_slot"))
+    now = journeys.where("alternative").join(e, F.expr("day = day0 AND slot BETWEEN slot0 AND last_slot")).groupBy("event_id", "o", "d").agg(F.count("*").alias("n"))
+    a = F.broadcast(affected.select("event_id", "o", "d"))
+    j = normal_ridership(past, events, days).join(a, ["event_id", "o", "d"]).join(now, ["event_id", "o", "d"], "left")
+    return j.select("event_id", "o", "d", "daily", F.coalesce("n", F.lit(0)).alias("disrupted"), F.round(F.try_divide(F.coalesce("n", F.lit(0)), "daily"), 5).alias("stay_ratio"))
+
+
+def rider_choices(journeys: DataFrame, regulars: DataFrame, affected: DataFrame, events: DataFrame) -> DataFrame:
+    """What each event's regular riders on affected pairs did: stay (the pair by another way), wait (the pair by rail later that day), mixed (another journey in the hours), leave."""
+    reg = regulars.join(F.broadcast(affected.select("event_id", "o", "d")), ["event_id", "o", "d"], "left_semi").select("event_id", "user_id", "o", "d")
+    e = F.broadcast(events.selectExpr("event_id", "day AS day0", "slot AS slot0", "last_slot"))
+    j = journeys.join(e, F.expr("day = day0 AND slot >= slot0")).select("event_id", "user_id", F.col("o").alias("jo"), F.col("d").alias("jd"), "alternative", (F.col("slot") <= F.col("last_slot")).alias("during"))
+    same = "(jo = o AND jd = d)"
+    r = reg.join(j, ["event_id", "user_id"], "left").groupBy("event_id", "user_id", "o", "d").agg(F.expr(f"coalesce(bool_or({same} AND alternative AND during), false)").alias("stay"), F.expr(f"coalesce(bool_or({same} AND NOT alternative AND NOT during), false)").alias("later"), F.expr("coalesce(bool_or(during), false)").alias("moved"))
+    return r.groupBy("event_id", F.expr("CASE WHEN stay THEN 'stay' WHEN later THEN 'wait' WHEN moved THEN 'mixed' ELSE 'leave' END").alias("choice")).agg(F.count("*").alias("riders"))

@@ -58,3 +58,45 @@ def major_events(events: DataFrame, least_minutes: int = 30, inclusive: bool = T
     """Events on working days that last least_minutes (day 0 is a Sunday)."""
     long = F.col("minutes") >= least_minutes if inclusive else F.col("minutes") > least_minutes
     return events.where(long & ~(F.col("day") % 7).isin(0, 6))
+
+
+def working_days(table: DataFrame, day: str = "day") -> DataFrame:
+    """Rows of Monday to Friday (day 0 is a Sunday)."""
+    return table.where(~(F.col(day) % 7).isin(0, 6))
+
+
+def _stretches(pdf: pd.DataFrame) -> pd.DataFrame:
+    root = {}
+
+    def find(x):
+        while root.setdefault(x, x) != x:
+            x = root[x]
+        return x
+
+    for u, v in zip(pdf["u"], pdf["v"]):
+        root[find(u)] = find(v)
+    return pd.DataFrame({"event_id": [pdf["event_id"].iloc[0]], "n_links": [len(pdf)], "stretches": [len({find(x) for x in list(root)})]})
+
+
+def stretch_components(removed: DataFrame) -> DataFrame:
+    """Connected stretches among each event's removed links (one where all are adjacent); an event's links are few."""
+    return removed.groupBy("event_id").applyInPandas(_stretches, "event_id int, n_links long, stretches long")
+
+
+def shortest_paths(links: DataFrame, hops: DataFrame, longest: int) -> DataFrame:
+    """(o, d, path): the lexicographically least of each pair's shortest station sequences, level by level."""
+    step = F.broadcast(links.select("u", "v").distinct())
+    front = links.select(F.col("u").alias("o"), F.col("v").alias("d"), F.array("u", "v").alias("path")).distinct()
+    seen = front
+    for level in range(2, longest + 1):
+        ahead = front.join(step, F.expr("d = u")).select("o", F.col("v").alias("d"), F.concat("path", F.array("v")).alias("path"))
+        ahead = ahead.join(hops.where(F.col("hops") == level).select("o", "d"), ["o", "d"], "left_semi")
+        front = ahead.groupBy("o", "d").agg(F.min("path").alias("path"))
+        seen = seen.unionByName(front)
+    return seen
+
+
+def affected_on_path(paths: DataFrame, affected: DataFrame, removed: DataFrame) -> DataFrame:
+    """(event_id, o, d, touched): stations of the pair's usual path that lie on the broken stretch."""
+    hit = removed.select("event_id", F.explode(F.array("u", "v")).alias("s")).groupBy("event_id").agg(F.collect_set("s").alias("hit"))
+    return affected.join(paths, ["o", "d"]).join(F.broadcast(hit), "event_id").select("event_id", "o", "d", F.size(F.array_intersect("path", "hit")).alias("touched"))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from .sources.fixtures import EVENTS, MAIN_EVENTS
+from .surrounding_oracles import oracles as surrounding
 
 _EVENTS = ", ".join(f"({e}, {d}, {s}, {m}, {s + m // 30 - 1})" for e, d, s, m, _ in EVENTS)
 _REMOVED = " UNION ALL ".join(f"SELECT {e} AS event_id, u, v, line FROM links WHERE {rule}" for e, *_, rule in EVENTS)
@@ -153,3 +154,6 @@ ORACLES = {
       FROM aff a JOIN lines USING (event_id) JOIN ev USING (event_id) LEFT JOIN gap p ON p.event_id = a.event_id AND p.s = o LEFT JOIN gap q ON q.event_id = a.event_id AND q.s = d"""),
     "stream_boardings_batch": "SELECT CAST(epoch(time_bucket(INTERVAL 30 MINUTES, ts)) AS BIGINT) AS start_s, CAST(json_extract_string(props, '$.k') AS INT) % 25 AS stop, count(*) AS n FROM events WHERE event_type IN ('click', 'view') GROUP BY 1, 2",
 }
+
+ORACLES |= surrounding(_with, NET, TRIPS, ERR, STOPS)
+ORACLES["stream_boardings"] = ORACLES["stream_boardings_batch"]

@@ -9,6 +9,7 @@ from .operators import access, evaluate, impact, methods, network, regulars, rou
 from .plans.context import Context
 from .sources import fixtures
 from .streaming import live
+from .surrounding import QUERIES as SURROUNDING
 
 QUERIES = {}
 
@@ -302,3 +303,7 @@ def method_summary(c):
 def stream_boardings_batch(c):
     """The batch form of the live boardings; a test holds the stream against it."""
     return live.boardings(raw("events")(c).withColumn("t", F.col("ts").cast("timestamp")))
+
+
+for _f in SURROUNDING.values():
+    query(_f)
