@@ -2,17 +2,22 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
+def mean_minutes(minutes: str = "minutes") -> Column:
+    """Mean at a resolution of a hundredth minute: whole-number sums, so the order of rows cannot move it."""
+    return F.try_divide(F.sum(F.round(F.col(minutes) * 100).cast("long")), F.count(minutes) * 100)
+
+
 def labels(journeys: DataFrame, past: DataFrame, regulars: DataFrame, affected: DataFrame, events: DataFrame) -> DataFrame:
     """Per event and affected pair with regular riders: riders_normal, riders_disrupted, stay_ratio, t_normal, t_disrupted, delay."""
     reg = regulars.join(F.broadcast(affected.select("event_id", "o", "d")), ["event_id", "o", "d"], "left_semi").select("event_id", "user_id", "o", "d")
     e = F.broadcast(events.selectExpr("event_id", "day AS day0", "slot AS slot0", "last_slot"))
-    now = journeys.where("alternative").join(e, F.expr("day = day0 AND slot BETWEEN slot0 AND last_slot")).groupBy("event_id", "user_id", "o", "d").agg(F.avg("minutes").alias("minutes"))
-    stay = reg.join(now, ["event_id", "user_id", "o", "d"], "left").groupBy("event_id", "o", "d").agg(F.count("*").alias("riders_normal"), F.count("minutes").alias("riders_disrupted"), F.avg("minutes").alias("t_disrupted"))
-    normal = past.groupBy("event_id", "o", "d").agg(F.avg("minutes").alias("t_normal"))
+    now = journeys.where("alternative").join(e, F.expr("day = day0 AND slot BETWEEN slot0 AND last_slot")).groupBy("event_id", "user_id", "o", "d").agg(mean_minutes().alias("minutes"))
+    stay = reg.join(now, ["event_id", "user_id", "o", "d"], "left").groupBy("event_id", "o", "d").agg(F.count("*").alias("riders_normal"), F.count("minutes").alias("riders_disrupted"), mean_minutes().alias("t_disrupted"))
+    normal = past.groupBy("event_id", "o", "d").agg(mean_minutes().alias("t_normal"))
     out = stay.join(normal, ["event_id", "o", "d"], "left")
     return out.select("event_id", "o", "d", "riders_normal", "riders_disrupted", F.round(F.try_divide("riders_disrupted", "riders_normal"), 6).alias("stay_ratio"), F.round("t_normal", 4).alias("t_normal"), F.round("t_disrupted", 4).alias("t_disrupted"), F.round(F.col("t_disrupted") - F.col("t_normal"), 4).alias("delay"))
 
@@ -36,7 +41,7 @@ def normal_ridership(past: DataFrame, events: DataFrame, days: int = 60) -> Data
 
 def normal_minutes(past: DataFrame, affected: DataFrame) -> DataFrame:
     """Mean normal minutes of affected pairs; a pair never travelled gets 4 + 2.5 a hop and observed = false."""
-    t = past.groupBy("event_id", "o", "d").agg(F.avg("minutes").alias("t"))
+    t = past.groupBy("event_id", "o", "d").agg(mean_minutes().alias("t"))
     return affected.join(t, ["event_id", "o", "d"], "left").select("event_id", "o", "d", F.round(F.coalesce("t", 4 + 2.5 * F.col("d_normal")), 4).alias("minutes"), F.col("t").isNotNull().alias("observed"))
 
 

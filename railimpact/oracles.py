@@ -65,12 +65,12 @@ reg AS (
     SELECT *, row_number() OVER (PARTITION BY event_id, m_h ORDER BY entropy DESC, user_id DESC) AS r, count(*) OVER (PARTITION BY event_id, m_h) AS c FROM freq)
   WHERE r > floor(0.25 * c)),
 today AS (
-  SELECT e.event_id, t.user_id, t.o, t.d, avg(t.minutes) AS minutes FROM trips t JOIN ev e ON t.day = e.day AND t.slot BETWEEN e.slot AND e.last_slot WHERE t.alternative AND e.event_id <= {MAIN_EVENTS} GROUP BY ALL),
+  SELECT e.event_id, t.user_id, t.o, t.d, sum(CAST(round(t.minutes * 100) AS BIGINT)) / (count(t.minutes) * 100) AS minutes FROM trips t JOIN ev e ON t.day = e.day AND t.slot BETWEEN e.slot AND e.last_slot WHERE t.alternative AND e.event_id <= {MAIN_EVENTS} GROUP BY ALL),
 stay AS (
-  SELECT r.event_id, r.o, r.d, count(*) AS riders_normal, count(y.minutes) AS riders_disrupted, avg(y.minutes) AS t_dis
+  SELECT r.event_id, r.o, r.d, count(*) AS riders_normal, count(y.minutes) AS riders_disrupted, sum(CAST(round(y.minutes * 100) AS BIGINT)) / (count(y.minutes) * 100) AS t_dis
   FROM reg r JOIN aff a ON a.event_id = r.event_id AND a.o = r.o AND a.d = r.d
   LEFT JOIN today y ON y.event_id = r.event_id AND y.user_id = r.user_id AND y.o = r.o AND y.d = r.d GROUP BY ALL),
-nor AS (SELECT event_id, o, d, avg(minutes) AS t_nor FROM past GROUP BY ALL),
+nor AS (SELECT event_id, o, d, sum(CAST(round(minutes * 100) AS BIGINT)) / (count(minutes) * 100) AS t_nor FROM past GROUP BY ALL),
 lab AS (
   SELECT event_id, o, d, riders_normal, riders_disrupted, round(riders_disrupted / riders_normal, 6) AS stay_ratio,
     round(t_nor, 4) AS t_normal, round(t_dis, 4) AS t_disrupted, round(t_dis - t_nor, 4) AS delay

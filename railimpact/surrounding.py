@@ -255,7 +255,7 @@ def agg_collect_sorted(c):
 def agg_stats(c):
     q, p = "l_quantity", "l_extendedprice"
     names = {"sd": F.stddev_samp(q), "corr": F.corr(q, p), "slope": F.regr_slope(F.col(p), F.col(q)), "cov": F.covar_pop(q, "l_discount")}
-    return raw(c, "lineitem").groupBy("l_returnflag").agg(*[F.round(f, 3).alias(n) for n, f in names.items()])
+    return raw(c, "lineitem").groupBy("l_returnflag").agg(*[F.round(f, 6 if n == "corr" else 3).alias(n) for n, f in names.items()])
 
 
 @query

@@ -46,7 +46,7 @@ def oracles(with_, net: str, trips: str, err: str, stops: str) -> dict[str, str]
         "agg_max_by": "SELECT o_custkey, first(o_orderkey ORDER BY o_totalprice DESC, o_orderkey) AS o_orderkey FROM orders GROUP BY 1",
         "agg_mode": "SELECT user_id, first(event_type ORDER BY n DESC, event_type) AS mode FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY 1, 2) GROUP BY 1",
         "agg_collect_sorted": "SELECT p_type, string_agg(p_size::VARCHAR, ',' ORDER BY p_size) AS sizes FROM (SELECT DISTINCT p_type, p_size FROM part) GROUP BY 1",
-        "agg_stats": "SELECT l_returnflag, round(stddev_samp(l_quantity), 3) AS sd, round(corr(l_quantity, l_extendedprice), 3) AS corr, round(regr_slope(l_extendedprice, l_quantity), 3) AS slope, round(covar_pop(l_quantity, l_discount), 3) AS cov FROM lineitem GROUP BY 1",
+        "agg_stats": "SELECT l_returnflag, round(stddev_samp(l_quantity), 3) AS sd, round(corr(l_quantity, l_extendedprice), 6) AS corr, round(regr_slope(l_extendedprice, l_quantity), 3) AS slope, round(covar_pop(l_quantity, l_discount), 3) AS cov FROM lineitem GROUP BY 1",
         "agg_two_level": with_(daily, "SELECT * FROM daily"),
         "agg_elementwise": "SELECT label, place, round(min(x), 5) AS min, round(max(x), 5) AS max, round(avg(x), 5) AS avg FROM (SELECT label, i - 1 AS place, embedding[i]::DOUBLE AS x FROM embeddings, range(1, 9) t(i)) GROUP BY 1, 2",
         "agg_outer_product": "SELECT " + ", ".join(f"round(sum(embedding[{i + 1}]::DOUBLE * embedding[{j + 1}]::DOUBLE), 4) AS s{i}{j}" for i in range(4) for j in range(i, 4)) + " FROM embeddings",
