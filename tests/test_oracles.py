@@ -7,9 +7,9 @@ import pytest
 
 from railimpact.oracles import ORACLES
 from railimpact.queries import QUERIES
+from railimpact.surrounding import TABLES
 
 SF = "/root/testdata/sf0.001"
-TABLES = "region nation customer supplier part orders lineitem events embeddings".split()
 
 
 @pytest.fixture(scope="module")
