@@ -62,13 +62,14 @@ def pattern_share(routes: DataFrame) -> DataFrame:
 
 
 def labelled(cands: DataFrame, real: DataFrame) -> DataFrame:
-    """Candidates and real routes, with label 1 for real ones."""
+    """Candidates and real routes, with label 1 for real ones; a real route that is no candidate has no walk_m."""
     r = real.select("event_id", "o", "d", "signature").distinct().withColumn("real", F.lit(1))
-    return cands.join(r, ["event_id", "o", "d", "signature"], "left").withColumn("label", F.coalesce("real", F.lit(0))).drop("real")
+    j = cands.join(r, ["event_id", "o", "d", "signature"], "full").withColumn("label", F.coalesce("real", F.lit(0))).drop("real")
+    return j.withColumn("n_legs", F.coalesce("n_legs", F.size(F.split("signature", ">"))))
 
 
 def imbalance(rows: DataFrame) -> DataFrame:
-    g = rows.groupBy("event_id").agg(F.count("*").alias("candidates"), F.sum("label").alias("real"), F.countDistinct("o", "d").alias("pairs"))
+    g = rows.groupBy("event_id").agg(F.count("walk_m").alias("candidates"), F.sum("label").alias("real"), F.countDistinct("o", "d").alias("pairs"))
     return g.select("event_id", "candidates", "real", "pairs", F.round(F.try_divide("real", "pairs"), 6).alias("real_per_pair"))
 
 
