@@ -12,7 +12,7 @@ FINAL = np.uint64(0xD6E8FEB86659FD93)
 class WordHasher(dict):
     """Word bytes -> 64-bit hash, remembered up to a bound so that a worker's memory stays flat."""
 
-    bound = 1_500_000
+    bound = 300_000
 
     def __missing__(self, word: bytes) -> int:
         h = self[word] = xxhash.xxh64_intdigest(word)
