@@ -31,3 +31,8 @@ def dropped(*tables: DataFrame) -> None:
         jvm = spark.sparkContext._jvm
         p = jvm.org.apache.hadoop.fs.Path(path)
         p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def tidied(spark: SparkSession) -> None:
+    """Let the driver drop plans that are done, so that the cleaner deletes their shuffle files now, not at its next turn."""
+    spark.sparkContext._jvm.System.gc()
