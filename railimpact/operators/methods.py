@@ -53,9 +53,10 @@ def _points(r: pd.DataFrame, keys: pd.DataFrame) -> np.ndarray:
 def _chosen(r: pd.DataFrame, score: np.ndarray, yes: np.ndarray) -> pd.DataFrame:
     """Routes said to be real; a pair without one keeps its best-scored route."""
     r = r.assign(score=score, yes=yes)
-    best = r.groupby(["event_id", "o", "d"])["score"].transform("max")
-    none = ~r.groupby(["event_id", "o", "d"])["yes"].transform("any")
-    return r[r["yes"] | (none & (r["score"] == best))]
+    pair = ["event_id", "o", "d"]
+    none = ~r.groupby(pair)["yes"].transform("any")
+    best = r.index.isin(r.groupby(pair)["score"].idxmax())
+    return r[r["yes"] | (none & best)]
 
 
 def _round(points: pd.DataFrame, routes: pd.DataFrame, held: int, rnd: int) -> pd.DataFrame:
@@ -67,9 +68,8 @@ def _round(points: pd.DataFrame, routes: pd.DataFrame, held: int, rnd: int) -> p
     drawn = rng.choice(neg, min(len(neg), 3 * max(1, len(pos))), replace=False, p=weight / weight.sum()) if len(neg) else neg
     take, scale = np.r_[pos, drawn], Scaler(x[train])
     vote = BaggedTrees(seed=rnd).fit(scale(x[take]), y[take]).votes(scale(x))
-    some = pos if len(pos) <= 300 else rng.choice(pos, 300, replace=False)
-    far = -Sphere().fit(scale(x[some])).distance(scale(x)) if len(some) else np.zeros(len(x))
-    edge = np.quantile(far[some], 0.1) if len(some) else 0.0
+    far = -Sphere().fit(scale(x[pos])).distance(scale(x)) if len(pos) else np.zeros(len(x))
+    edge = np.quantile(far[pos], 0.1) if len(pos) else 0.0
     picks = {"ensemble": _chosen(routes, vote, vote > 0.5), "sphere": _chosen(routes, far, far >= edge), "truth": routes[y == 1]}
     test = (points["event_id"] == held).to_numpy()
     domain = {k: _points(r, points) for k, r in picks.items()} | {"event": np.stack(points["f"].to_numpy())}

@@ -7,50 +7,71 @@ from pyspark.sql import functions as F
 
 
 def near_services(stops: DataFrame, stations: DataFrame, metres: float = 500.0) -> DataFrame:
-    """(station_id, service, access): services with a stop under the walking limit, and the shortest such walk.
+    """(station_id, service, access, seq, x, y): services under the walking limit, with their nearest stop.
 
     Stations meet stops on grid cells of the limit's side, so the join is an equi-join.
     """
     cell = lambda c: F.floor(F.col(c) / metres)
     around = F.array(*[F.struct((cell("x") + i).alias("cx"), (cell("y") + j).alias("cy")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
     s = stations.select("station_id", F.col("x").alias("sx"), F.col("y").alias("sy"), F.explode(around).alias("c")).select("station_id", "sx", "sy", "c.cx", "c.cy")
-    p = stops.select("service", "x", "y", cell("x").alias("cx"), cell("y").alias("cy"))
+    p = stops.select("service", "seq", "x", "y", cell("x").alias("cx"), cell("y").alias("cy"))
     walk = F.sqrt((F.col("x") - F.col("sx")) ** 2 + (F.col("y") - F.col("sy")) ** 2)
-    return s.join(p, ["cx", "cy"]).where(walk < metres).groupBy("station_id", "service").agg(F.round(F.min(walk), 4).alias("access"))
+    best = F.min(F.struct(F.round(walk, 4).alias("access"), "seq", "x", "y")).alias("m")
+    return s.join(p, ["cx", "cy"]).where(walk < metres).groupBy("station_id", "service").agg(best).select("station_id", "service", "m.*")
 
 
 def transfers(walks: DataFrame, stops: DataFrame) -> DataFrame:
-    """(a, b, walk): services with a transfer under the walking limit, and the shortest one."""
-    s = stops.select("stop_id", F.col("service").alias("a"))
-    t = stops.select(F.col("stop_id").alias("to_stop"), F.col("service").alias("b"))
-    return walks.join(s, "stop_id").join(t, "to_stop").groupBy("a", "b").agg(F.min("metres").alias("walk"))
-
-
-def candidates(affected: DataFrame, near: DataFrame, change: DataFrame) -> DataFrame:
-    """(event_id, o, d, signature, n_legs, walk_m) of one- and two-bus routes: each level one equi-join, collapsed by signature."""
-    a = affected.select("event_id", "o", "d")
-    start = a.join(near.select(F.col("station_id").alias("o"), F.col("service").alias("s1"), F.col("access").alias("w1")), "o")
-    end = near.select(F.col("station_id").alias("d"), F.col("service").alias("s2"), F.col("access").alias("w2"))
-    name = lambda c: F.concat(F.lit("B"), F.col(c))
-    one = start.join(end, "d").where("s1 = s2").select("event_id", "o", "d", name("s1").alias("signature"), F.lit(1).alias("n_legs"), F.round(F.col("w1") + F.col("w2"), 4).alias("walk_m"))
-    two = start.join(change.select(F.col("a").alias("s1"), F.col("b").alias("s2"), "walk"), "s1").join(end, ["d", "s2"])
-    two = two.select("event_id", "o", "d", F.concat(name("s1"), F.lit(">"), name("s2")).alias("signature"), F.lit(2).alias("n_legs"), F.round(F.col("w1") + F.col("walk") + F.col("w2"), 4).alias("walk_m"))
-    return one.unionByName(two)
-
-
-def observed(attempts: DataFrame, removed: DataFrame) -> DataFrame:
-    """(event_id, user_id, o, d, signature) of stayers' routes by the planted choice; a cut rail leg is the parallel bus."""
-    x = attempts.where("stays").selectExpr("event_id", "user_id", "o", "d", "(user_id div 24) % 4 AS choice", "o % 5 AS ro", "d % 5 AS rd", "o div 5 AS co", "d div 5 AS cd")
-    x = x.withColumn("row", F.expr("IF(choice = 2, ro, rd)"))
-    cut = removed.selectExpr("event_id", "u % 5 AS row", "least(u, v) div 5 AS col", "line").where("line = row").groupBy("event_id", "row").agg(F.collect_set("col").alias("cols"))
-    x = x.join(F.broadcast(cut), ["event_id", "row"], "left")
-    broken = "exists(coalesce(cols, array()), c -> c >= least(co, cd) AND c < greatest(co, cd))"
-    leg = {
-        "row_o": "concat('B', 2 * ro)", "row_d": "concat('B', 2 * rd)", "col_o": "concat('B', 2 * co + 1)", "col_d": "concat('B', 2 * cd + 1)",
-        "rail_o": f"IF({broken}, concat('B', 2 * ro), concat('R', o, '-', 5 * cd + ro))", "rail_d": f"IF({broken}, concat('B', 2 * rd), concat('R', 5 * co + rd, '-', d))",
-    }
-    sig = f"CASE WHEN ro = rd THEN {leg['row_o']} WHEN co = cd THEN {leg['col_o']} WHEN choice = 0 THEN concat({leg['row_o']}, '>', {leg['col_d']}) WHEN choice = 1 THEN concat({leg['col_o']}, '>', {leg['row_d']}) WHEN choice = 2 THEN concat({leg['rail_o']}, '>', {leg['col_d']}) ELSE concat({leg['col_o']}, '>', {leg['rail_d']}) END"
-    return x.select("event_id", "user_id", "o", "d", F.expr(sig).alias("signature"))
+    """(a, b, walk, sa, ax, ay, sb, bx, by): services with a transfer under the walking limit, and the shortest one."""
+    s = stops.select("stop_id", F.col("service").alias("a"), F.col("seq").alias("sa"), F.col("x").alias("ax"), F.col("y").alias("ay"))
+    t = stops.select(F.col("stop_id").alias("to_stop"), F.col("service").alias("b"), F.col("seq").alias("sb"), F.col("x").alias("bx"), F.col("y").alias("by"))
+    best = F.min(F.struct(F.col("metres").alias("walk"), "sa", "sb", "ax", "ay", "bx", "by")).alias("m")
+    return walks.join(s, "stop_id").join(t, "to_stop").groupBy("a", "b").agg(best).select("a", "b", "m.*")
+
+
+def link_metres(links: DataFrame, stations: DataFrame) -> DataFrame:
+    """One row: the mean length of a rail link."""
+    at = lambda k: stations.select(F.col("station_id").alias(k), F.col("x").alias(f"{k}x"), F.col("y").alias(f"{k}y"))
+    long = F.sqrt((F.col("ux") - F.col("vx")) ** 2 + (F.col("uy") - F.col("vy")) ** 2)
+    return links.join(at("u"), "u").join(at("v"), "v").agg(F.avg(long).alias("link_m"))
+
+
+CANDIDATE = ("event_id", "o", "d", "signature", "n_legs", "walk_m", "rail_stops", "bus_stops", "detour")
+
+
+def candidates(affected: DataFrame, near: DataFrame, change: DataFrame, rail: DataFrame, metre: DataFrame, max_detour: float = 1.5) -> DataFrame:
+    """CANDIDATE rows of the patterns bus, bus-bus, rail-bus and bus-rail, each level one equi-join.
+
+    rail(event_id, o, d, hops) is what an event leaves of the rail network, metre(link_m) one row.  Identity is the
+    signature; a detour is the ride's length over that of the usual rail route.
+    """
+    a = affected.select("event_id", "o", "d", "d_normal")
+    side = lambda k, i: near.select(F.col("station_id").alias(k), F.col("service").alias(f"s{i}"), F.col("access").alias(f"w{i}"), F.col("seq").alias(f"q{i}"), F.col("x").alias(f"x{i}"), F.col("y").alias(f"y{i}"))
+    flat = lambda x, y, u, v: f"sqrt(({x} - {u}) * ({x} - {u}) + ({y} - {v}) * ({y} - {v}))"
+
+    def rows(df: DataFrame, signature: str, n: int, walk: str, hops: str, stops: str, ride: str) -> DataFrame:
+        return df.selectExpr("event_id", "o", "d", "d_normal", f"{signature} AS signature", f"{n} AS n_legs", f"round({walk}, 4) AS walk_m", f"CAST({hops} AS DOUBLE) AS rail_stops", f"CAST({stops} AS DOUBLE) AS bus_stops", f"{ride} AS ride")
+
+    start, end = a.join(side("o", 1), "o"), side("d", 2)
+    direct = flat("x1", "y1", "x2", "y2")
+    found = rows(start.join(end, "d").where("s1 = s2"), "concat('B', s1)", 1, "w1 + w2", "0", "abs(q1 - q2)", direct)
+    two = start.join(change.withColumnRenamed("a", "s1").withColumnRenamed("b", "s2"), "s1").join(end, ["d", "s2"])
+    ride = f"{flat('x1', 'y1', 'ax', 'ay')} + {flat('bx', 'by', 'x2', 'y2')}"
+    found = found.unionByName(rows(two, "concat('B', s1, '>B', s2)", 2, "w1 + walk + w2", "0", "abs(q1 - sa) + abs(sb - q2)", ride))
+    from_o = a.join(rail.select("event_id", "o", F.col("d").alias("m"), "hops"), ["event_id", "o"]).where("m <> d")
+    first = from_o.join(side("m", 1), "m").join(end, "d").where("s1 = s2")
+    found = found.unionByName(rows(first.crossJoin(F.broadcast(metre)), "concat('R', o, '-', m, '>B', s1)", 2, "w1 + w2", "hops", "abs(q1 - q2)", f"hops * link_m + {direct}"))
+    to_d = a.join(rail.select("event_id", F.col("o").alias("m"), "d", "hops"), ["event_id", "d"]).where("m <> o")
+    last = to_d.join(side("o", 1), "o").join(side("m", 2), "m").where("s1 = s2")
+    found = found.unionByName(rows(last.crossJoin(F.broadcast(metre)), "concat('B', s1, '>R', m, '-', d)", 2, "w1 + w2", "hops", "abs(q1 - q2)", f"{direct} + hops * link_m"))
+    detour = F.round(F.col("ride") / (F.col("d_normal") * F.col("link_m")), 6)
+    return found.crossJoin(F.broadcast(metre)).withColumn("detour", detour).where(F.col("detour") < max_detour).select(*CANDIDATE)
+
+
+def observed(journeys: DataFrame, events: DataFrame, affected: DataFrame) -> DataFrame:
+    """(event_id, user_id, o, d, signature): journeys begun in an event's hours on one of its affected pairs."""
+    e = F.broadcast(events.selectExpr("event_id", "day AS day0", "slot AS slot0", "last_slot"))
+    j = journeys.join(e, F.expr("day = day0 AND floor(start_min / 30) BETWEEN slot0 AND last_slot"))
+    return j.join(affected.select("event_id", "o", "d"), ["event_id", "o", "d"], "left_semi").select("event_id", "user_id", "o", "d", "signature")
 
 
 def pattern_share(routes: DataFrame) -> DataFrame:
@@ -69,30 +90,28 @@ def labelled(cands: DataFrame, real: DataFrame) -> DataFrame:
 
 
 def imbalance(rows: DataFrame) -> DataFrame:
-    g = rows.groupBy("event_id").agg(F.count("walk_m").alias("candidates"), F.sum("label").alias("real"), F.countDistinct("o", "d").alias("pairs"))
-    return g.select("event_id", "candidates", "real", "pairs", F.round(F.try_divide("real", "pairs"), 6).alias("real_per_pair"))
+    """Per event: candidates, real routes, those of them that were not generated, pairs and real routes a pair."""
+    outside = F.count_if((F.col("label") == 1) & F.col("walk_m").isNull()).alias("outside")
+    g = rows.groupBy("event_id").agg(F.count("walk_m").alias("candidates"), F.sum("label").alias("real"), outside, F.countDistinct("o", "d").alias("pairs"))
+    return g.withColumn("real_per_pair", F.round(F.try_divide("real", "pairs"), 6))
 
 
 #: The five similarity dimensions: transfers, rail stations, bus stations, waiting, walking.
 PROFILE = ("transfers", "rail_stops", "bus_stops", "wait", "walk_m")
 
 
-def profile(rows: DataFrame) -> DataFrame:
-    """Route features from the signature: waits by service, stations by kind of leg, and PROFILE scaled to [0, 1] per event."""
-    r = rows.withColumn("legs", F.split("signature", ">"))
-    num = lambda leg: F.regexp_extract(leg, "^B([0-9]+)", 1).cast("int")
-    r = r.withColumns({
-        "transfers": (F.size("legs") - 1).cast("double"),
-        "bus_legs": F.size(F.filter("legs", lambda x: x.startswith("B"))),
-    })
-    low = F.aggregate("legs", F.lit(0.0), lambda a, x: a + F.when(x.startswith("B"), 2 + num(x) % 3).otherwise(2))
-    high = F.aggregate("legs", F.lit(0.0), lambda a, x: a + F.when(x.startswith("B"), 8 + num(x)).otherwise(6))
-    span = F.abs(F.col("o") % 5 - F.col("d") % 5) + F.abs(F.floor(F.col("o") / 5) - F.floor(F.col("d") / 5))
-    share = F.col("bus_legs") / F.size("legs")
-    r = r.withColumns({"wait_low": low, "wait": high, "bus_stops": span * share * 10.0, "rail_stops": span * (1 - share) * 1.0, "span": span.cast("double"), "walk_m": F.coalesce("walk_m", F.lit(0.0))})
+def profile(rows: DataFrame, headways: DataFrame, affected: DataFrame, rail_wait: tuple[float, float] = (2.0, 6.0)) -> DataFrame:
+    """Route features: waits summed over legs, stations by kind of leg, the usual route's hops (span), and PROFILE
+    scaled to [0, 1] per event.  Rail legs wait rail_wait; what is unknown of a real route counts as 0."""
+    key = ["event_id", "o", "d", "signature"]
+    legs = rows.select(*key, F.explode(F.split("signature", ">")).alias("service")).join(headways, "service", "left")
+    low, high = (F.sum(F.coalesce(c, F.lit(w))) for c, w in (("wait_low", rail_wait[0]), ("wait_high", rail_wait[1])))
+    r = rows.join(legs.groupBy(*key).agg(low.alias("wait_low"), high.alias("wait")), key)
+    r = r.join(affected.select("event_id", "o", "d", F.col("d_normal").cast("double").alias("span")), ["event_id", "o", "d"])
+    r = r.withColumns({"transfers": (F.col("n_legs") - 1).cast("double"), **{c: F.coalesce(c, F.lit(0.0)) for c in ("walk_m", "rail_stops", "bus_stops")}})
     w = Window.partitionBy("event_id")
     unit = lambda c: F.coalesce(F.try_divide(F.col(c) - F.min(c).over(w), F.max(c).over(w) - F.min(c).over(w)), F.lit(0.0))
-    return r.withColumn("unit", F.array(*[unit(c) for c in PROFILE])).drop("legs")
+    return r.withColumn("unit", F.array(*[unit(c) for c in PROFILE]))
 
 
 def max_cosine(rows: DataFrame) -> DataFrame:

@@ -93,6 +93,34 @@ stops AS (
   SELECT service, stop_id, seq, CASE WHEN service % 2 = 0 THEN 10000::DOUBLE * seq / n ELSE 1000::DOUBLE * service + 400 * jit END AS x,
     CASE WHEN service % 2 = 0 THEN 1000::DOUBLE * (service + 1) + 400 * jit ELSE 10000::DOUBLE * seq / n END AS y FROM sq)"""
 
+ROUTES = f"""{TRIPS}, {STOPS},
+reach AS (SELECT n_nationkey AS s, service AS k, round(sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2), 4) AS w, seq, x, y,
+    sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2) AS exact FROM stops, nation),
+near AS (SELECT s, k, m.w AS w, m.seq AS q, m.x AS x, m.y AS y FROM (SELECT s, k, min(struct_pack(w := w, seq := seq, x := x, y := y)) AS m FROM reach WHERE exact < 500 GROUP BY 1, 2)),
+chg AS (SELECT a, b, m.* FROM (SELECT a.service AS a, b.service AS b, min(struct_pack(w := round(sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2), 4), sa := a.seq, sb := b.seq, ax := a.x, ay := a.y, bx := b.x, by_ := b.y)) AS m
+    FROM stops a JOIN stops b ON a.service <> b.service AND sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2) < 500 GROUP BY 1, 2)),
+rails AS (SELECT event_id, o, d, hops FROM dist WHERE event_id > 0),
+found AS (
+  SELECT event_id, o, d, d_normal, 'B' || p.k AS signature, 1 AS n_legs, round(p.w + r.w, 4) AS walk_m, 0::DOUBLE AS rail_stops, abs(p.q - r.q)::DOUBLE AS bus_stops, sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2) AS ride
+    FROM aff JOIN near p ON p.s = o JOIN near r ON r.s = d AND r.k = p.k
+  UNION ALL SELECT event_id, o, d, d_normal, 'B' || p.k || '>B' || r.k, 2, round(p.w + c.w + r.w, 4), 0, abs(p.q - sa) + abs(sb - r.q), sqrt((p.x - ax) ** 2 + (p.y - ay) ** 2) + sqrt((bx - r.x) ** 2 + (by_ - r.y) ** 2)
+    FROM aff JOIN near p ON p.s = o JOIN chg c ON c.a = p.k JOIN near r ON r.s = d AND r.k = c.b
+  UNION ALL SELECT a.event_id, a.o, a.d, d_normal, 'R' || a.o || '-' || t.d || '>B' || p.k, 2, round(p.w + r.w, 4), t.hops, abs(p.q - r.q), t.hops * 2000 + sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2)
+    FROM aff a JOIN rails t ON t.event_id = a.event_id AND t.o = a.o AND t.d <> a.d JOIN near p ON p.s = t.d JOIN near r ON r.s = a.d AND r.k = p.k
+  UNION ALL SELECT a.event_id, a.o, a.d, d_normal, 'B' || p.k || '>R' || t.o || '-' || a.d, 2, round(p.w + r.w, 4), t.hops, abs(p.q - r.q), t.hops * 2000 + sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2)
+    FROM aff a JOIN rails t ON t.event_id = a.event_id AND t.d = a.d AND t.o <> a.o JOIN near p ON p.s = a.o JOIN near r ON r.s = t.o AND r.k = p.k),
+cand AS (SELECT event_id, o, d, signature, n_legs, walk_m, rail_stops, bus_stops, round(ride / (d_normal * 2000), 6) AS detour FROM found WHERE round(ride / (d_normal * 2000), 6) < 1.5),
+took AS (SELECT *, (user_id // 24) % 4 AS c, o % 5 AS ro, d % 5 AS rd, o // 5 AS co, d // 5 AS cd FROM att WHERE stays),
+torn AS (SELECT t.*, EXISTS (SELECT 1 FROM removed r WHERE r.event_id = t.event_id AND r.line = CASE WHEN c = 2 THEN ro ELSE rd END AND r.u % 5 = r.line
+    AND least(r.u, r.v) // 5 >= least(co, cd) AND least(r.u, r.v) // 5 < greatest(co, cd)) AS cut FROM took t),
+seen AS (SELECT event_id, user_id, day, o, d, minutes, CASE WHEN ro = rd THEN 'B' || 2 * ro WHEN co = cd THEN 'B' || (2 * co + 1) WHEN c = 0 OR c = 2 AND cut THEN 'B' || 2 * ro || '>B' || (2 * cd + 1)
+    WHEN c = 1 OR c = 3 AND cut THEN 'B' || (2 * co + 1) || '>B' || 2 * rd WHEN c = 2 THEN 'R' || o || '-' || (5 * cd + ro) || '>B' || (2 * cd + 1) ELSE 'B' || (2 * co + 1) || '>R' || (5 * co + rd) || '-' || d END AS signature FROM torn),
+real AS (SELECT DISTINCT event_id, o, d, signature FROM seen),
+both_ AS (SELECT event_id, o, d, signature, coalesce(n_legs, len(string_split(signature, '>'))) AS n_legs, walk_m, rail_stops, bus_stops, (r.event_id IS NOT NULL)::INT AS label FROM cand FULL JOIN real r USING (event_id, o, d, signature)),
+wait AS (SELECT event_id, o, d, signature, sum(CASE WHEN leg[1] = 'B' THEN 8 + leg[2:]::INT ELSE 6 END) AS w FROM (SELECT event_id, o, d, signature, unnest(string_split(signature, '>')) AS leg FROM both_) GROUP BY ALL),
+five AS (SELECT event_id, o, d, signature, label, n_legs - 1.0::DOUBLE AS a, coalesce(rail_stops, 0) AS b, coalesce(bus_stops, 0) AS c, w::DOUBLE AS e, coalesce(walk_m, 0) AS f FROM both_ JOIN wait USING (event_id, o, d, signature)),
+unit AS (SELECT event_id, o, d, signature, label, {", ".join(f"coalesce(({v} - min({v}) OVER z) / nullif(max({v}) OVER z - min({v}) OVER z, 0), 0) AS {v}" for v in "abcef")} FROM five WINDOW z AS (PARTITION BY event_id))"""
+
 
 def _with(ctes: str, body: str) -> str:
     return f"WITH RECURSIVE {ctes.strip()} {body}"
@@ -141,12 +169,16 @@ ORACLES = {
     "set_union": _with(NET, "SELECT o, d FROM aff WHERE event_id = 2 UNION SELECT o, d FROM aff WHERE event_id = 5"),
     "gen_sequence": _with(NET, "SELECT event_id, CAST(unnest(range(slot, last_slot + 1)) AS INT) AS slot FROM ev"),
     "near_services": _with(STOPS, f"SELECT station_id, service, access FROM ({'SELECT n_nationkey AS station_id, service, round(min(sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2)), 4) AS access FROM stops, nation WHERE sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2) < 500 GROUP BY 1, 2'})"),
-    "candidate_routes": _with(f"{NET}, {STOPS}", """, near AS (
-        SELECT n_nationkey AS s, service AS k, round(min(sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2)), 4) AS w FROM stops, nation
-        WHERE sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2) < 500 GROUP BY 1, 2),
-      chg AS (SELECT a.service AS a, b.service AS b, min(round(sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2), 4)) AS w FROM stops a, stops b WHERE a.service <> b.service AND sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2) < 500 GROUP BY 1, 2)
-      SELECT event_id, o, d, 'B' || p.k AS signature, 1 AS n_legs, round(p.w + q.w, 4) AS walk_m FROM aff JOIN near p ON p.s = o JOIN near q ON q.s = d AND q.k = p.k
-      UNION ALL SELECT event_id, o, d, 'B' || p.k || '>B' || q.k, 2, round(p.w + chg.w + q.w, 4) FROM aff JOIN near p ON p.s = o JOIN chg ON chg.a = p.k JOIN near q ON q.s = d AND q.k = chg.b"""),
+    "candidate_routes": _with(ROUTES, "SELECT * FROM cand"),
+    "real_routes": _with(ROUTES, "SELECT event_id, user_id, o, d, signature FROM seen"),
+    "journeys_linked": _with(ROUTES, "SELECT user_id, day, o, d, round(minutes, 4) AS minutes, signature, regexp_replace(signature, '[0-9-]+', '', 'g') AS pattern, len(string_split(signature, '>')) AS n_legs FROM seen"),
+    "pattern_share": _with(ROUTES, """, p AS (SELECT regexp_replace(signature, '[0-9-]+', '', 'g') AS pattern, count(*) AS n FROM seen GROUP BY 1)
+      SELECT pattern, n, round(n / sum(n) OVER (), 6) AS share, round(sum(n) OVER (ORDER BY n DESC, pattern ROWS UNBOUNDED PRECEDING) / sum(n) OVER (), 6) AS cumulative FROM p"""),
+    "route_imbalance": _with(ROUTES, """SELECT event_id, count(walk_m) AS candidates, CAST(sum(label) AS BIGINT) AS real, count(*) FILTER (label = 1 AND walk_m IS NULL) AS outside, count(DISTINCT (o, d)) AS pairs,
+      round(sum(label) / count(DISTINCT (o, d)), 6) AS real_per_pair FROM both_ GROUP BY 1"""),
+    "route_similarity": _with(ROUTES, """SELECT u.event_id, u.o, u.d, u.signature, u.label, round(coalesce(max(CASE WHEN r.event_id IS NULL THEN 0 ELSE coalesce((u.a * r.a + u.b * r.b + u.c * r.c + u.e * r.e + u.f * r.f)
+        / nullif(sqrt((u.a * u.a + u.b * u.b + u.c * u.c + u.e * u.e + u.f * u.f) * (r.a * r.a + r.b * r.b + r.c * r.c + r.e * r.e + r.f * r.f)), 0), 0) END), 0), 6) AS similarity
+      FROM unit u LEFT JOIN unit r ON r.label = 1 AND r.event_id = u.event_id AND r.o = u.o AND r.d = u.d GROUP BY 1, 2, 3, 4, 5"""),
     "features_event": _with(NET, """, lines AS (SELECT event_id, count(*) AS n, max((line = 0)::INT) AS l0, max((line = 1)::INT) AS l1, max((line = 2)::INT) AS l2, max((line = 3)::INT) AS l3, max((line = 4)::INT) AS l4 FROM removed GROUP BY 1),
       hit AS (SELECT DISTINCT event_id, unnest([u, v]) AS t FROM removed),
       gap AS (SELECT event_id, s, min(h) AS g FROM hit JOIN (SELECT o AS s, d AS t, hops AS h FROM hops UNION ALL SELECT n_nationkey, n_nationkey, 0 FROM nation) USING (t) GROUP BY 1, 2)

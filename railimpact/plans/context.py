@@ -7,7 +7,7 @@ from functools import cached_property
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import access, impact, methods, network, regulars, routes
+from ..operators import access, impact, journeys, methods, network, regulars, routes
 from ..sources import fixtures
 from .tables import staged
 
@@ -79,11 +79,18 @@ class Context:
 
     @cached_property
     def candidates(self) -> DataFrame:
-        return routes.candidates(self.affected, self.near, routes.transfers(access.walk_edges(self.stops), self.stops))
+        stations = fixtures.stations(self.spark, self.sf_dir)
+        change = routes.transfers(access.walk_edges(self.stops), self.stops)
+        return routes.candidates(self.affected, self.near, change, self.disrupted_hops, routes.link_metres(self.links, stations))
+
+    @cached_property
+    def linked(self) -> DataFrame:
+        """Journeys linked from the stayers' taps."""
+        return journeys.link(fixtures.leg_taps(self.spark, self.sf_dir, self.affected, self.hops))
 
     @cached_property
     def observed(self) -> DataFrame:
-        return routes.observed(fixtures.attempts(self.spark, self.sf_dir, self.affected, self.hops), self.removed)
+        return routes.observed(self.linked, self.main_events, self.affected)
 
     @cached_property
     def labelled_routes(self) -> DataFrame:
@@ -91,7 +98,7 @@ class Context:
 
     @cached_property
     def profiled(self) -> DataFrame:
-        return routes.max_cosine(routes.profile(self.labelled_routes))
+        return routes.max_cosine(routes.profile(self.labelled_routes, fixtures.headways(self.spark, self.sf_dir), self.affected))
 
     @cached_property
     def event_points(self) -> DataFrame:

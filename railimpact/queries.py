@@ -240,7 +240,7 @@ def gen_sequence(c):
 
 @query
 def near_services(c):
-    return c.near
+    return c.near.select("station_id", "service", "access")
 
 
 @query
@@ -253,6 +253,11 @@ def real_routes(c):
     return c.observed
 
 
+@query
+def journeys_linked(c):
+    return c.linked.select("user_id", "day", "o", "d", "minutes", "signature", "pattern", "n_legs")
+
+
 @query
 def pattern_share(c):
     return routes.pattern_share(c.observed)
@@ -299,6 +304,18 @@ def method_summary(c):
     return methods.summary(c.errors(1))
 
 
+@query
+def method_profile(c):
+    """Spread of the methods' errors by event, stay ratio."""
+    return evaluate.error_profile(c.errors(1).where("metric = 'stay_ratio'"))
+
+
+@query
+def method_stability(c):
+    """Deviation and quartile distance of the rounds' errors, stay ratio, two rounds."""
+    return evaluate.stability_spread(c.errors(2).where("metric = 'stay_ratio'"))
+
+
 @query
 def stream_boardings_batch(c):
     """The batch form of the live boardings; a test holds the stream against it."""

@@ -97,3 +97,33 @@ def bus_stops(spark: SparkSession, sf_dir: str) -> DataFrame:
         "IF(service % 2 = 0, 10000D * seq / n, 1000D * service + 400 * jit) AS x",
         "IF(service % 2 = 0, 1000D * (service + 1) + 400 * jit, 10000D * seq / n) AS y",
     )
+
+
+def headways(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(service, wait_low, wait_high): shortest and longest wait of every bus service."""
+    k = table(spark, sf_dir, "embeddings").selectExpr("label").distinct()
+    return k.selectExpr("concat('B', label) AS service", "2.0D + label % 3 AS wait_low", "8.0D + label AS wait_high")
+
+
+def leg_taps(spark: SparkSession, sf_dir: str, affected: DataFrame, hops: DataFrame) -> DataFrame:
+    """Taps of the stayers' legs by the planted choice: user_id, day, service, board, alight, board_min, alight_min.
+
+    A rail leg along a row that the event cut between its ends becomes the parallel bus.
+    """
+    x = attempts(spark, sf_dir, affected, hops).where("stays").withColumn("choice", F.expr("(user_id div 24) % 4"))
+    x = x.selectExpr("*", "o % 5 AS ro", "d % 5 AS rd", "o div 5 AS co", "d div 5 AS cd")
+    # One leg on a shared row or column; else along the row first (even choices) or the column first.
+    x = x.withColumn("corner", F.expr("IF(choice % 2 = 0, 5 * cd + ro, 5 * co + rd)"))
+    along = "named_struct('board', o, 'alight', d, 'lane', {lane}, 'rail', false)"
+    two = "array(named_struct('board', o, 'alight', corner, 'lane', {a}, 'rail', {ra}), named_struct('board', corner, 'alight', d, 'lane', {b}, 'rail', {rb}))"
+    legs = f"""CASE WHEN ro = rd THEN array({along.format(lane="2 * ro")}) WHEN co = cd THEN array({along.format(lane="2 * co + 1")})
+      WHEN choice % 2 = 0 THEN {two.format(a="2 * ro", ra="choice = 2", b="2 * cd + 1", rb="false")}
+      ELSE {two.format(a="2 * co + 1", ra="false", b="2 * rd", rb="choice = 3")} END"""
+    x = x.withColumn("legs", F.expr(legs)).select("event_id", "user_id", "day", "slot", "minutes", F.size("legs").alias("n"), F.posexplode("legs").alias("k", "leg"))
+    cut = removed_links(spark, sf_dir).selectExpr("event_id", "u % 5 AS row", "least(u, v) div 5 AS col", "line").where("line = row")
+    cut = cut.groupBy("event_id", "row").agg(F.collect_set("col").alias("cols"))
+    x = x.join(cut, (x.event_id == cut.event_id) & (F.expr("leg.board % 5") == cut.row), "left").drop(cut.event_id)
+    broken = "exists(coalesce(cols, array()), c -> c >= least(leg.board div 5, leg.alight div 5) AND c < greatest(leg.board div 5, leg.alight div 5))"
+    service = f"IF(leg.rail AND NOT {broken}, concat('R', leg.board, '-', leg.alight), concat('B', leg.lane))"
+    start = "slot * 30.0D + k * minutes / n"
+    return x.selectExpr("user_id", "day", f"{service} AS service", "leg.board AS board", "leg.alight AS alight", f"{start} AS board_min", "slot * 30.0D + (k + 1) * minutes / n - IF(k + 1 < n, 3, 0) AS alight_min")

@@ -163,7 +163,9 @@ def join_semi(c):
 
 @query
 def join_anti(c):
-    return raw(c, "customer").join(raw(c, "orders"), F.expr("c_custkey = o_custkey"), "left_anti").select("c_custkey")
+    """Affected pairs of event 4 that event 1 leaves alone."""
+    pairs = lambda e: c.affected.where(F.col("event_id") == e).select("o", "d")
+    return pairs(4).join(pairs(1), ["o", "d"], "left_anti")
 
 
 @query

@@ -33,7 +33,7 @@ def oracles(with_, net: str, trips: str, err: str, stops: str) -> dict[str, str]
         "join_range_lookback": with_(trips, "SELECT event_id, count(*) AS n, min(day) AS first_day, max(day) AS last_day FROM past GROUP BY 1"),
         "join_interval": "SELECT a.user_id, a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 30 MINUTES",
         "join_semi": "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)",
-        "join_anti": "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)",
+        "join_anti": with_(net, "SELECT o, d FROM aff a WHERE event_id = 4 AND NOT EXISTS (SELECT 1 FROM aff b WHERE b.event_id = 1 AND b.o = a.o AND b.d = a.d)"),
         "join_full_outer": with_(trips, "SELECT o, d, normal, disrupted FROM (SELECT o, d, count(*) AS normal FROM trips WHERE NOT alternative GROUP BY 1, 2) FULL JOIN (SELECT o, d, count(*) AS disrupted FROM trips WHERE alternative GROUP BY 1, 2) USING (o, d)"),
         "join_cross": with_(net, "SELECT event_id, n_nationkey AS station_id FROM ev, nation WHERE event_id <= 6"),
         "join_lateral": with_(stops, f"SELECT stop_id, station_id FROM (SELECT stop_id, n_nationkey AS station_id, row_number() OVER (PARTITION BY stop_id ORDER BY round(({sx} - x) * ({sx} - x) + ({sy} - y) * ({sy} - y), 6), n_nationkey) AS r FROM stops, nation) WHERE r <= 2"),
