@@ -302,24 +302,38 @@ def test_revisits_against_a_plain_search(spark):
     assert revisits.resolve_revisits(df.where("false")).count() == 0
 
 
-def levenshtein(a, b):
-    row = list(range(len(b) + 1))
-    for i, x in enumerate(a, 1):
-        left = row[0]
-        row[0] = i
-        for j, y in enumerate(b, 1):
-            left, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, left + (x != y))
-    return row[-1]
+def close_pairs(lines, percent):
+    """Indices of lines within the edit similarity, all pairs compared; signs become single bytes for the distance.
 
-
-def brute_lines(spark, rows, percent, min_chars):
+    Lines of 1,500 characters or more are only measured if they hold half of each other's words, for time.
+    """
+    import duckdb
+    import pandas as pd
+
+    signs = {c: chr(33 + i) for i, c in enumerate(sorted({c for x in lines for c in x}))}
+    assert len(signs) < 94
+    coded = ["".join(signs[c] for c in x) for x in lines]
+    within = f"levenshtein(a.x, b.x) <= (100 - {percent}) * greatest(length(a.x), length(b.x)) // 100"
+    short = pd.DataFrame([(i, x) for i, x in enumerate(coded) if len(x) < 1500], columns=["i", "x"])  # noqa: F841
+    found = duckdb.sql(f"SELECT a.i, b.i FROM short a JOIN short b ON a.i < b.i AND 100 * least(length(a.x), length(b.x)) >= {percent} * greatest(length(a.x), length(b.x)) WHERE {within}").fetchall()
+    rest = [(i, j) for i in range(len(lines)) for j in range(i) if max(len(lines[i]), len(lines[j])) >= 1500 and 100 * min(len(lines[i]), len(lines[j])) >= percent * max(len(lines[i]), len(lines[j]))]
+    words = {i: set(lines[i].split()) for p in rest for i in p}
+    for i, j in rest:
+        if 2 * len(words[i] & words[j]) >= max(len(words[i]), len(words[j])):
+            pair = pd.DataFrame([(coded[i], coded[j])], columns=["x", "y"])  # noqa: F841
+            if duckdb.sql("SELECT levenshtein(x, y) FROM pair").fetchone()[0] <= (100 - percent) * max(len(lines[i]), len(lines[j])) // 100:
+                found.append((i, j))
+    return found
+
+
+def brute_lines(rows, percent, min_chars):
+    """Texts less repeated lines, by edit similarity alone, with a normaliser of its own."""
     norm = lambda x: re.sub(r"[\W_]+", " ", x.lower()).strip(" ")
     at = [(i, p, norm(x)) for i, t in rows if t is not None for p, x in enumerate(t.split("\n"))]
-    at = [x for x in at if len(x[2]) >= min_chars]
+    at = [x for x in at if x[2]]
     lines = sorted({x[2] for x in at})
-    frame = spark.createDataFrame([(i, x, None, None, None) for i, x in enumerate(lines)], "doc_id long, text string, lang string, source string, n_chars long")
-    sim = {r.doc: r.sim for r in line_dedup.fingerprinted(frame, min_chars).collect()}
-    links = [(i, j) for i in range(len(lines)) for j in range(i + 1, len(lines)) if bin((sim[i] ^ sim[j]) & (2**60 - 1)).count("1") <= 3 and levenshtein(lines[i], lines[j]) <= (100 - percent) * max(len(lines[i]), len(lines[j])) // 100]
+    long = [i for i, x in enumerate(lines) if len(x) >= min_chars]
+    links = [(long[i], long[j]) for i, j in close_pairs([lines[i] for i in long], percent)]
     label = closure(range(len(lines)), links)
     number = {x: i for i, x in enumerate(lines)}
     first = {}
@@ -344,7 +358,7 @@ def test_line_dedup_against_brute_force(spark):
             lines.append(("  " if r.random() < 0.3 else " ").join(w).title() if r.random() < 0.2 else " ".join(w))
         rows.append((d, "\n".join(lines)))
     rows += [(70, None), (71, "\n\n  \n"), (72, base[0] + "\r"), (73, "Short")]
-    want, links = brute_lines(spark, rows, 90, 20)
+    want, links = brute_lines(rows, 90, 20)
     got = line_dedup.dedup_lines(docs(spark, [(i, t, None) for i, t in rows])).collect()
     assert {x.doc_id: x.text for x in got} == want and links > 10
     assert all(x.kept == "x" and x.n_removed == (x.n_lines - len(want[x.doc_id].split("\n")) if x.n_removed and want[x.doc_id] else x.n_removed) for x in got)
@@ -357,8 +371,13 @@ def test_line_dedup_stays_native(spark):
     assert not re.search("Python|Pandas|Arrow", plan)
 
 
-def test_block_choice_never_changes_the_radius():
-    assert [line_dedup._block_count(n) for n in (0, 10**5, 10**7, 10**9)] == [4, 4, 5, 6]
+def test_line_dedup_keeps_columns_of_any_name(spark):
+    text = "one line of some length here\nmore"
+    names = ["doc_id", "text", "row", "doc", "body", "places", "line_key", "gone_doc", "a.b", "n_lines"]
+    rows = [(i, text, "r", 5, 6, "p", 7, 8, "dot", 99) for i in (1, 2)]
+    got = line_dedup.dedup_lines(spark.createDataFrame(rows, names))
+    assert got.columns == [*names[:-1], "n_lines", "n_removed"]
+    assert sorted(map(tuple, got.collect())) == [(1, text, "r", 5, 6, "p", 7, 8, "dot", 2, 0), (2, "", "r", 5, 6, "p", 7, 8, "dot", 2, 2)]
 
 
 def test_shards_match_the_mixture(spark):
@@ -440,7 +459,7 @@ def test_pipeline_against_its_parts(spark, tmp_path):
         if i == 0:
             assert set(after) == {k for k, t in before.items() if model.scores(quality.statistics(t)[None])[0] >= 0.5}
         if i == 1:
-            want, _ = brute_lines(spark, sorted(before.items()), 90, 20)
+            want, _ = brute_lines(sorted(before.items()), 90, 20)
             assert after == {k: t for k, t in want.items() if t == before[k] or t.strip(" ")}
         if i == 2:
             _, _, label = brute_groups(sorted(before.items()), 5, 80)
