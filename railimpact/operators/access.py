@@ -28,3 +28,9 @@ def walk_edges(stops: DataFrame, metres: float = 500.0) -> DataFrame:
     b = a.select(F.col("service").alias("to_service"), F.col("stop_id").alias("to_stop"), F.col("x").alias("tx"), F.col("y").alias("ty"), F.explode(around).alias("c")).select("to_service", "to_stop", "tx", "ty", "c.cx", "c.cy")
     walk = F.sqrt((F.col("x") - F.col("tx")) ** 2 + (F.col("y") - F.col("ty")) ** 2)
     return a.join(b, ["cx", "cy"]).where((F.col("service") != F.col("to_service")) & (walk < metres)).select("stop_id", "to_stop", F.round(walk, 4).alias("metres"))
+
+
+def trip_regions(trips: DataFrame, region: DataFrame) -> DataFrame:
+    """trips(board, alight, ...) with the stations o and d in whose regions they begin and end."""
+    at = lambda stop, name: region.select(F.col("stop_id").alias(stop), F.col("station_id").alias(name))
+    return trips.join(at("board", "o"), "board").join(at("alight", "d"), "alight")

@@ -62,3 +62,18 @@ def rider_choices(journeys: DataFrame, regulars: DataFrame, affected: DataFrame,
     same = "(jo = o AND jd = d)"
     r = reg.join(j, ["event_id", "user_id"], "left").groupBy("event_id", "user_id", "o", "d").agg(F.expr(f"coalesce(bool_or({same} AND alternative AND during), false)").alias("stay"), F.expr(f"coalesce(bool_or({same} AND NOT alternative AND NOT during), false)").alias("later"), F.expr("coalesce(bool_or(during), false)").alias("moved"))
     return r.groupBy("event_id", F.expr("CASE WHEN stay THEN 'stay' WHEN later THEN 'wait' WHEN moved THEN 'mixed' ELSE 'leave' END").alias("choice")).agg(F.count("*").alias("riders"))
+
+
+def affected_riders(regulars: DataFrame, affected: DataFrame) -> DataFrame:
+    """Regular riders whose pair an event affects."""
+    return regulars.join(affected.select("event_id", "o", "d", "kind"), ["event_id", "o", "d"]).select("event_id", "user_id", "o", "d", "kind")
+
+
+def event_table(events: DataFrame, removed: DataFrame, counts: DataFrame, regulars: DataFrame, affected: DataFrame) -> DataFrame:
+    """Per event: time, lines and links out of service, riders seen on affected pairs before it, and the regular ones."""
+    pairs = affected.select("event_id", "o", "d")
+    cut = removed.groupBy("event_id").agg(F.array_join(F.sort_array(F.collect_set(F.col("line").cast("string"))), ",").alias("lines"), F.count("*").alias("removed_links"))
+    seen = counts.join(pairs, ["event_id", "o", "d"], "left_semi").select("event_id", "user_id").distinct().groupBy("event_id").agg(F.count("*").alias("affected_riders"))
+    reg = affected_riders(regulars, affected).groupBy("event_id").agg(F.count("*").alias("regular_riders"))
+    out = events.select("event_id", "day", "slot", "minutes").join(cut, "event_id").join(seen, "event_id", "left").join(reg, "event_id", "left")
+    return out.fillna(0, ["affected_riders", "regular_riders"])

@@ -35,34 +35,36 @@ def link_metres(links: DataFrame, stations: DataFrame) -> DataFrame:
     return links.join(at("u"), "u").join(at("v"), "v").agg(F.avg(long).alias("link_m"))
 
 
-CANDIDATE = ("event_id", "o", "d", "signature", "n_legs", "walk_m", "rail_stops", "bus_stops", "detour")
+CANDIDATE = ("event_id", "o", "d", "signature", "n_legs", "walk_m", "rail_stops", "bus_stops", "detour", "leg_walks", "leg_stops")
 
 
 def candidates(affected: DataFrame, near: DataFrame, change: DataFrame, rail: DataFrame, metre: DataFrame, max_detour: float = 1.5) -> DataFrame:
     """CANDIDATE rows of the patterns bus, bus-bus, rail-bus and bus-rail, each level one equi-join.
 
     rail(event_id, o, d, hops) is what an event leaves of the rail network, metre(link_m) one row.  Identity is the
-    signature; a detour is the ride's length over that of the usual rail route.
+    signature; a detour is the ride's length over that of the usual rail route.  leg_walks are metres to each leg's
+    boarding stop, leg_stops the stations of each leg.
     """
     a = affected.select("event_id", "o", "d", "d_normal")
     side = lambda k, i: near.select(F.col("station_id").alias(k), F.col("service").alias(f"s{i}"), F.col("access").alias(f"w{i}"), F.col("seq").alias(f"q{i}"), F.col("x").alias(f"x{i}"), F.col("y").alias(f"y{i}"))
     flat = lambda x, y, u, v: f"sqrt(({x} - {u}) * ({x} - {u}) + ({y} - {v}) * ({y} - {v}))"
 
-    def rows(df: DataFrame, signature: str, n: int, walk: str, hops: str, stops: str, ride: str) -> DataFrame:
-        return df.selectExpr("event_id", "o", "d", "d_normal", f"{signature} AS signature", f"{n} AS n_legs", f"round({walk}, 4) AS walk_m", f"CAST({hops} AS DOUBLE) AS rail_stops", f"CAST({stops} AS DOUBLE) AS bus_stops", f"{ride} AS ride")
+    def rows(df: DataFrame, signature: str, n: int, walk: str, hops: str, stops: str, ride: str, walks: str, by_leg: str) -> DataFrame:
+        arrays = [f"transform(array({x}), v -> CAST(v AS DOUBLE)) AS {name}" for x, name in ((walks, "leg_walks"), (by_leg, "leg_stops"))]
+        return df.selectExpr(*arrays, "event_id", "o", "d", "d_normal", f"{signature} AS signature", f"{n} AS n_legs", f"round({walk}, 4) AS walk_m", f"CAST({hops} AS DOUBLE) AS rail_stops", f"CAST({stops} AS DOUBLE) AS bus_stops", f"{ride} AS ride")
 
     start, end = a.join(side("o", 1), "o"), side("d", 2)
     direct = flat("x1", "y1", "x2", "y2")
-    found = rows(start.join(end, "d").where("s1 = s2"), "concat('B', s1)", 1, "w1 + w2", "0", "abs(q1 - q2)", direct)
+    found = rows(start.join(end, "d").where("s1 = s2"), "concat('B', s1)", 1, "w1 + w2", "0", "abs(q1 - q2)", direct, "w1", "abs(q1 - q2)")
     two = start.join(change.withColumnRenamed("a", "s1").withColumnRenamed("b", "s2"), "s1").join(end, ["d", "s2"])
     ride = f"{flat('x1', 'y1', 'ax', 'ay')} + {flat('bx', 'by', 'x2', 'y2')}"
-    found = found.unionByName(rows(two, "concat('B', s1, '>B', s2)", 2, "w1 + walk + w2", "0", "abs(q1 - sa) + abs(sb - q2)", ride))
+    found = found.unionByName(rows(two, "concat('B', s1, '>B', s2)", 2, "w1 + walk + w2", "0", "abs(q1 - sa) + abs(sb - q2)", ride, "w1, walk", "abs(q1 - sa), abs(sb - q2)"))
     from_o = a.join(rail.select("event_id", "o", F.col("d").alias("m"), "hops"), ["event_id", "o"]).where("m <> d")
     first = from_o.join(side("m", 1), "m").join(end, "d").where("s1 = s2")
-    found = found.unionByName(rows(first.crossJoin(F.broadcast(metre)), "concat('R', o, '-', m, '>B', s1)", 2, "w1 + w2", "hops", "abs(q1 - q2)", f"hops * link_m + {direct}"))
+    found = found.unionByName(rows(first.crossJoin(F.broadcast(metre)), "concat('R', o, '-', m, '>B', s1)", 2, "w1 + w2", "hops", "abs(q1 - q2)", f"hops * link_m + {direct}", "0, w1", "hops, abs(q1 - q2)"))
     to_d = a.join(rail.select("event_id", F.col("o").alias("m"), "d", "hops"), ["event_id", "d"]).where("m <> o")
     last = to_d.join(side("o", 1), "o").join(side("m", 2), "m").where("s1 = s2")
-    found = found.unionByName(rows(last.crossJoin(F.broadcast(metre)), "concat('B', s1, '>R', m, '-', d)", 2, "w1 + w2", "hops", "abs(q1 - q2)", f"{direct} + hops * link_m"))
+    found = found.unionByName(rows(last.crossJoin(F.broadcast(metre)), "concat('B', s1, '>R', m, '-', d)", 2, "w1 + w2", "hops", "abs(q1 - q2)", f"{direct} + hops * link_m", "w1, w2", "abs(q1 - q2), hops"))
     detour = F.round(F.col("ride") / (F.col("d_normal") * F.col("link_m")), 6)
     return found.crossJoin(F.broadcast(metre)).withColumn("detour", detour).where(F.col("detour") < max_detour).select(*CANDIDATE)
 
@@ -74,9 +76,27 @@ def observed(journeys: DataFrame, events: DataFrame, affected: DataFrame) -> Dat
     return j.join(affected.select("event_id", "o", "d"), ["event_id", "o", "d"], "left_semi").select("event_id", "user_id", "o", "d", "signature")
 
 
+def _pattern():
+    return F.regexp_replace("signature", "[0-9-]+", "")
+
+
+def popular(cands: DataFrame, observed: DataFrame, top: int = 7) -> DataFrame:
+    """Candidates of the `top` most travelled patterns (ties by name); patterns are few, whatever the data."""
+    best = pattern_share(observed).orderBy(F.desc("n"), "pattern").limit(top).select("pattern")
+    return cands.withColumn("pattern", _pattern()).join(best, "pattern", "left_semi").drop("pattern")
+
+
+def learned_limits(cands: DataFrame, observed: DataFrame, q: float = 0.95) -> DataFrame:
+    """One row of the q-quantiles over travelled candidates, one value a journey: longest walk between legs, detour."""
+    walk = F.array_max(F.slice("leg_walks", 2, 8))
+    j = observed.join(cands.select("event_id", "o", "d", "signature", walk.alias("walk"), "detour"), ["event_id", "o", "d", "signature"])
+    at = lambda c: F.round(F.percentile(c, F.lit(q)), 6)
+    return j.agg(F.count("*").alias("journeys"), at("walk").alias("walk_limit"), at("detour").alias("detour_limit"))
+
+
 def pattern_share(routes: DataFrame) -> DataFrame:
     """Popularity of mode patterns, with share and cumulative share."""
-    n = routes.select(F.regexp_replace("signature", "[0-9-]+", "").alias("pattern")).groupBy("pattern").agg(F.count("*").alias("n"))
+    n = routes.select(_pattern().alias("pattern")).groupBy("pattern").agg(F.count("*").alias("n"))
     every = Window.partitionBy()
     order = Window.orderBy(F.desc("n"), "pattern").rowsBetween(Window.unboundedPreceding, 0)
     return n.select("pattern", "n", F.round(F.col("n") / F.sum("n").over(every), 6).alias("share"), F.round(F.sum("n").over(order) / F.sum("n").over(every), 6).alias("cumulative"))

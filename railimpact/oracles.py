@@ -101,26 +101,41 @@ chg AS (SELECT a, b, m.* FROM (SELECT a.service AS a, b.service AS b, min(struct
     FROM stops a JOIN stops b ON a.service <> b.service AND sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2) < 500 GROUP BY 1, 2)),
 rails AS (SELECT event_id, o, d, hops FROM dist WHERE event_id > 0),
 found AS (
-  SELECT event_id, o, d, d_normal, 'B' || p.k AS signature, 1 AS n_legs, round(p.w + r.w, 4) AS walk_m, 0::DOUBLE AS rail_stops, abs(p.q - r.q)::DOUBLE AS bus_stops, sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2) AS ride
+  SELECT event_id, o, d, d_normal, 'B' || p.k AS signature, 1 AS n_legs, round(p.w + r.w, 4) AS walk_m, 0::DOUBLE AS rail_stops, abs(p.q - r.q)::DOUBLE AS bus_stops, sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2) AS ride, [p.w]::DOUBLE[] AS lw, [abs(p.q - r.q)]::DOUBLE[] AS ls
     FROM aff JOIN near p ON p.s = o JOIN near r ON r.s = d AND r.k = p.k
-  UNION ALL SELECT event_id, o, d, d_normal, 'B' || p.k || '>B' || r.k, 2, round(p.w + c.w + r.w, 4), 0, abs(p.q - sa) + abs(sb - r.q), sqrt((p.x - ax) ** 2 + (p.y - ay) ** 2) + sqrt((bx - r.x) ** 2 + (by_ - r.y) ** 2)
+  UNION ALL SELECT event_id, o, d, d_normal, 'B' || p.k || '>B' || r.k, 2, round(p.w + c.w + r.w, 4), 0, abs(p.q - sa) + abs(sb - r.q), sqrt((p.x - ax) ** 2 + (p.y - ay) ** 2) + sqrt((bx - r.x) ** 2 + (by_ - r.y) ** 2), [p.w, c.w]::DOUBLE[], [abs(p.q - sa), abs(sb - r.q)]::DOUBLE[]
     FROM aff JOIN near p ON p.s = o JOIN chg c ON c.a = p.k JOIN near r ON r.s = d AND r.k = c.b
-  UNION ALL SELECT a.event_id, a.o, a.d, d_normal, 'R' || a.o || '-' || t.d || '>B' || p.k, 2, round(p.w + r.w, 4), t.hops, abs(p.q - r.q), t.hops * 2000 + sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2)
+  UNION ALL SELECT a.event_id, a.o, a.d, d_normal, 'R' || a.o || '-' || t.d || '>B' || p.k, 2, round(p.w + r.w, 4), t.hops, abs(p.q - r.q), t.hops * 2000 + sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2), [0, p.w]::DOUBLE[], [t.hops, abs(p.q - r.q)]::DOUBLE[]
     FROM aff a JOIN rails t ON t.event_id = a.event_id AND t.o = a.o AND t.d <> a.d JOIN near p ON p.s = t.d JOIN near r ON r.s = a.d AND r.k = p.k
-  UNION ALL SELECT a.event_id, a.o, a.d, d_normal, 'B' || p.k || '>R' || t.o || '-' || a.d, 2, round(p.w + r.w, 4), t.hops, abs(p.q - r.q), t.hops * 2000 + sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2)
+  UNION ALL SELECT a.event_id, a.o, a.d, d_normal, 'B' || p.k || '>R' || t.o || '-' || a.d, 2, round(p.w + r.w, 4), t.hops, abs(p.q - r.q), t.hops * 2000 + sqrt((p.x - r.x) ** 2 + (p.y - r.y) ** 2), [p.w, r.w]::DOUBLE[], [abs(p.q - r.q), t.hops]::DOUBLE[]
     FROM aff a JOIN rails t ON t.event_id = a.event_id AND t.d = a.d AND t.o <> a.o JOIN near p ON p.s = a.o JOIN near r ON r.s = t.o AND r.k = p.k),
-cand AS (SELECT event_id, o, d, signature, n_legs, walk_m, rail_stops, bus_stops, round(ride / (d_normal * 2000), 6) AS detour FROM found WHERE round(ride / (d_normal * 2000), 6) < 1.5),
+cand AS (SELECT event_id, o, d, signature, n_legs, walk_m, rail_stops, bus_stops, round(ride / (d_normal * 2000), 6) AS detour, lw, ls FROM found WHERE round(ride / (d_normal * 2000), 6) < 1.5),
 took AS (SELECT *, (user_id // 24) % 4 AS c, o % 5 AS ro, d % 5 AS rd, o // 5 AS co, d // 5 AS cd FROM att WHERE stays),
 torn AS (SELECT t.*, EXISTS (SELECT 1 FROM removed r WHERE r.event_id = t.event_id AND r.line = CASE WHEN c = 2 THEN ro ELSE rd END AND r.u % 5 = r.line
     AND least(r.u, r.v) // 5 >= least(co, cd) AND least(r.u, r.v) // 5 < greatest(co, cd)) AS cut FROM took t),
 seen AS (SELECT event_id, user_id, day, o, d, minutes, CASE WHEN ro = rd THEN 'B' || 2 * ro WHEN co = cd THEN 'B' || (2 * co + 1) WHEN c = 0 OR c = 2 AND cut THEN 'B' || 2 * ro || '>B' || (2 * cd + 1)
     WHEN c = 1 OR c = 3 AND cut THEN 'B' || (2 * co + 1) || '>B' || 2 * rd WHEN c = 2 THEN 'R' || o || '-' || (5 * cd + ro) || '>B' || (2 * cd + 1) ELSE 'B' || (2 * co + 1) || '>R' || (5 * co + rd) || '-' || d END AS signature FROM torn),
 real AS (SELECT DISTINCT event_id, o, d, signature FROM seen),
-both_ AS (SELECT event_id, o, d, signature, coalesce(n_legs, len(string_split(signature, '>'))) AS n_legs, walk_m, rail_stops, bus_stops, (r.event_id IS NOT NULL)::INT AS label FROM cand FULL JOIN real r USING (event_id, o, d, signature)),
+both_ AS (SELECT event_id, o, d, signature, coalesce(n_legs, len(string_split(signature, '>'))) AS n_legs, walk_m, rail_stops, bus_stops, lw, ls, (r.event_id IS NOT NULL)::INT AS label FROM cand FULL JOIN real r USING (event_id, o, d, signature)),
 wait AS (SELECT event_id, o, d, signature, sum(CASE WHEN leg[1] = 'B' THEN 8 + leg[2:]::INT ELSE 6 END) AS w FROM (SELECT event_id, o, d, signature, unnest(string_split(signature, '>')) AS leg FROM both_) GROUP BY ALL),
 five AS (SELECT event_id, o, d, signature, label, n_legs - 1.0::DOUBLE AS a, coalesce(rail_stops, 0) AS b, coalesce(bus_stops, 0) AS c, w::DOUBLE AS e, coalesce(walk_m, 0) AS f FROM both_ JOIN wait USING (event_id, o, d, signature)),
 unit AS (SELECT event_id, o, d, signature, label, {", ".join(f"coalesce(({v} - min({v}) OVER z) / nullif(max({v}) OVER z - min({v}) OVER z, 0), 0) AS {v}" for v in "abcef")} FROM five WINDOW z AS (PARTITION BY event_id))"""
 
+LEGS = f"""{ROUTES},
+riders AS (SELECT event_id, t, count(*) FILTER (go) / 60.0::DOUBLE AS b, count(*) FILTER (NOT go) / 60.0::DOUBLE AS a FROM (SELECT event_id, o AS t, true AS go FROM past UNION ALL SELECT event_id, d, false FROM past) GROUP BY 1, 2),
+cut AS (SELECT *, unnest(range(1, len(s) + 1)) AS k FROM (SELECT *, string_split(signature, '>') AS s FROM both_)),
+at_ AS (SELECT *, s[k] AS own, s[k][1] = 'R' AS rail,
+    CASE WHEN s[k][1] = 'R' THEN regexp_extract(s[k], '^R([0-9]+)-', 1)::INT WHEN k = 1 THEN o WHEN s[k - 1][1] = 'R' THEN regexp_extract(s[k - 1], '-([0-9]+)$', 1)::INT END AS go,
+    CASE WHEN s[k][1] = 'R' THEN regexp_extract(s[k], '-([0-9]+)$', 1)::INT WHEN k = len(s) THEN d WHEN s[k + 1][1] = 'R' THEN regexp_extract(s[k + 1], '^R([0-9]+)-', 1)::INT END AS off FROM cut),
+eight AS (SELECT t.*, coalesce(p.b, 0) AS b, coalesce(q.a, 0) AS a, CASE WHEN rail THEN 2 ELSE 2 + own[2:]::INT % 3 END AS wl, CASE WHEN rail THEN 6 ELSE 8 + own[2:]::INT END AS wh,
+    (SELECT count(DISTINCT n.k) FROM near n WHERE n.s = t.go AND 'B' || n.k <> t.own) AS others
+  FROM at_ t LEFT JOIN riders p ON p.event_id = t.event_id AND p.t = t.go LEFT JOIN riders q ON q.event_id = t.event_id AND q.t = t.off),
+long AS (
+  SELECT event_id, o, d, n_legs, (k - 1) * 8 + unnest(range(8)) AS i, unnest([wl, wh, coalesce(lw[k], 0), rail::INT, coalesce(ls[k], 0), b, a, others]::DOUBLE[]) AS v FROM eight
+  UNION ALL SELECT e.event_id, e.o, e.d, n_legs, n_legs * 8 + unnest(range(3)), unnest([n_legs, b, d_normal]::DOUBLE[]) FROM eight e JOIN aff USING (event_id, o, d) WHERE k = 1),
+stat AS (SELECT event_id, o, d, CASE n_legs WHEN 1 THEN 0 ELSE 33 END + i * 3 + unnest([0, 1, 2]) AS i, unnest([lo, me, hi]) AS x
+  FROM (SELECT event_id, o, d, n_legs, i, min(v) AS lo, avg(v) AS me, max(v) AS hi FROM long GROUP BY 1, 2, 3, 4, 5))"""
+
 
 def _with(ctes: str, body: str) -> str:
     return f"WITH RECURSIVE {ctes.strip()} {body}"
@@ -169,7 +184,7 @@ ORACLES = {
     "set_union": _with(NET, "SELECT o, d FROM aff WHERE event_id = 2 UNION SELECT o, d FROM aff WHERE event_id = 5"),
     "gen_sequence": _with(NET, "SELECT event_id, CAST(unnest(range(slot, last_slot + 1)) AS INT) AS slot FROM ev"),
     "near_services": _with(STOPS, f"SELECT station_id, service, access FROM ({'SELECT n_nationkey AS station_id, service, round(min(sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2)), 4) AS access FROM stops, nation WHERE sqrt((x - 1000 - 2000 * (n_nationkey // 5)) ** 2 + (y - 1000 - 2000 * (n_nationkey % 5)) ** 2) < 500 GROUP BY 1, 2'})"),
-    "candidate_routes": _with(ROUTES, "SELECT * FROM cand"),
+    "candidate_routes": _with(ROUTES, "SELECT * EXCLUDE (lw, ls) FROM cand"),
     "real_routes": _with(ROUTES, "SELECT event_id, user_id, o, d, signature FROM seen"),
     "journeys_linked": _with(ROUTES, "SELECT user_id, day, o, d, round(minutes, 4) AS minutes, signature, regexp_replace(signature, '[0-9-]+', '', 'g') AS pattern, len(string_split(signature, '>')) AS n_legs FROM seen"),
     "pattern_share": _with(ROUTES, """, p AS (SELECT regexp_replace(signature, '[0-9-]+', '', 'g') AS pattern, count(*) AS n FROM seen GROUP BY 1)
@@ -189,3 +204,31 @@ ORACLES = {
 
 ORACLES |= surrounding(_with, NET, TRIPS, ERR, STOPS)
 ORACLES["stream_boardings"] = ORACLES["stream_boardings_batch"]
+ORACLES["features_event"] = f"SELECT a.event_id, a.o, a.d, a.f || ',' || b.touched AS f FROM ({ORACLES['features_event']}) a JOIN ({ORACLES['affected_on_path']}) b ON a.event_id = b.event_id AND a.o = b.o AND a.d = b.d"
+
+
+def _top(n: int) -> str:
+    by = "regexp_replace(signature, '[0-9-]+', '', 'g')"
+    return _with(ROUTES, f"SELECT event_id, o, d, signature FROM cand WHERE {by} IN (SELECT {by} AS p FROM seen GROUP BY 1 ORDER BY count(*) DESC, p LIMIT {n})")
+
+
+def _walked(metres: int) -> str:
+    return f"SELECT {metres} AS metres, * FROM ({_with(ROUTES.replace('< 500', f'< {metres}'), 'SELECT event_id, count(*) AS n FROM cand GROUP BY 1')})"
+
+
+ORACLES |= {
+    "candidates_top7": _top(7),
+    "candidates_top2": _top(2),
+    "learned_limits": _with(ROUTES, "SELECT count(*) AS journeys, round(quantile_cont(lw[2], 0.95), 6) AS walk_limit, round(quantile_cont(detour, 0.95), 6) AS detour_limit FROM seen JOIN cand USING (event_id, o, d, signature)"),
+    "sweep_detour": _with(ROUTES, "SELECT event_id, count(*) FILTER (x < 1.1) AS below_1_1, count(*) FILTER (x < 1.25) AS below_1_25, count(*) FILTER (x < 1.5) AS below_1_5, count(*) AS below_2_0 FROM (SELECT event_id, round(ride / (d_normal * 2000), 6) AS x FROM found) WHERE x < 2 GROUP BY 1"),
+    "sweep_walk": f"{_walked(300)} UNION ALL {_walked(500)}",
+    "sweep_trim": _with(TRIPS, "SELECT cut, event_id, count(*) AS riders FROM (SELECT event_id, row_number() OVER (PARTITION BY event_id, m_h ORDER BY entropy DESC, user_id DESC) AS r, count(*) OVER (PARTITION BY event_id, m_h) AS c FROM freq), (SELECT unnest([0.0, 0.25, 0.5]::DOUBLE[]) AS cut) WHERE r > floor(cut * c) GROUP BY 1, 2"),
+    "sweep_min_trips": _with(TRIPS, f"SELECT event_id, {', '.join(f'count(*) FILTER (m_h >= greatest(total * 0.5, {e})) AS eps_{e}' for e in (2, 5, 10))} FROM dom GROUP BY 1"),
+    "trip_regions": _with(STOPS, """, cell AS (SELECT stop_id, first(k ORDER BY g, k) AS s FROM (SELECT stop_id, n_nationkey AS k, round((x - (1000 + 2000 * (n_nationkey // 5))) ** 2 + (y - (1000 + 2000 * (n_nationkey % 5))) ** 2, 6) AS g FROM stops, nation) GROUP BY 1)
+      SELECT p.s AS o, q.s AS d, count(*) AS rides FROM stops a JOIN stops b ON a.service = b.service AND a.seq <> b.seq JOIN cell p ON p.stop_id = a.stop_id JOIN cell q ON q.stop_id = b.stop_id GROUP BY 1, 2"""),
+    "affected_riders": _with(TRIPS, "SELECT event_id, user_id, o, d, kind FROM reg JOIN aff USING (event_id, o, d)"),
+    "event_table": _with(TRIPS, f"""SELECT event_id, day, slot, minutes, (SELECT string_agg(l, ',' ORDER BY l) FROM (SELECT DISTINCT line::VARCHAR AS l FROM removed r WHERE r.event_id = ev.event_id)) AS lines, (SELECT count(*) FROM removed r WHERE r.event_id = ev.event_id) AS removed_links,
+      (SELECT count(DISTINCT user_id) FROM counts c JOIN aff a USING (event_id, o, d) WHERE c.event_id = ev.event_id) AS affected_riders, (SELECT count(*) FROM reg r JOIN aff a USING (event_id, o, d) WHERE r.event_id = ev.event_id) AS regular_riders FROM ev WHERE event_id <= {MAIN_EVENTS}"""),
+    "station_riders": _with(LEGS, "SELECT event_id, t AS station, round(b, 6) AS boardings, round(a, 6) AS alightings FROM riders"),
+    "leg_points": _with(LEGS, "SELECT p.event_id, p.o, p.d, n.i, round(coalesce(x, 0), 9) AS x FROM (SELECT DISTINCT event_id, o, d FROM both_) p CROSS JOIN (SELECT unnest(range(90)) AS i) n LEFT JOIN stat s ON s.event_id = p.event_id AND s.o = p.o AND s.d = p.d AND s.i = n.i"),
+}

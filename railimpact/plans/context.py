@@ -7,7 +7,7 @@ from functools import cached_property
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import access, impact, journeys, methods, network, regulars, routes
+from ..operators import access, impact, journeys, legs, methods, network, plane, regulars, routes
 from ..sources import fixtures
 from .tables import staged
 
@@ -79,9 +79,13 @@ class Context:
 
     @cached_property
     def candidates(self) -> DataFrame:
+        return self.candidates_at()
+
+    def candidates_at(self, max_detour: float = 1.5, metres: float = 500.0) -> DataFrame:
         stations = fixtures.stations(self.spark, self.sf_dir)
-        change = routes.transfers(access.walk_edges(self.stops), self.stops)
-        return routes.candidates(self.affected, self.near, change, self.disrupted_hops, routes.link_metres(self.links, stations))
+        near = routes.near_services(self.stops, stations, metres)
+        change = routes.transfers(access.walk_edges(self.stops, metres), self.stops)
+        return routes.candidates(self.affected, near, change, self.disrupted_hops, routes.link_metres(self.links, stations), max_detour)
 
     @cached_property
     def linked(self) -> DataFrame:
@@ -100,16 +104,38 @@ class Context:
     def profiled(self) -> DataFrame:
         return routes.max_cosine(routes.profile(self.labelled_routes, fixtures.headways(self.spark, self.sf_dir), self.affected))
 
+    def with_vectors(self, rows: DataFrame) -> DataFrame:
+        each = legs.legs(rows, fixtures.headways(self.spark, self.sf_dir), legs.station_riders(self.past), self.near)
+        return legs.route_vectors(rows, each, self.affected)
+
     @cached_property
     def event_points(self) -> DataFrame:
-        return methods.event_features(self.main_events, self.affected, self.removed, self.hops)
+        touched = network.affected_on_path(network.shortest_paths(self.links, self.hops, 8), self.affected, self.removed)
+        return methods.event_features(self.main_events, self.affected, self.removed, self.hops, touched)
+
+    @cached_property
+    def planes(self) -> DataFrame:
+        """Both domains' points on their planes; the route domain over the travelled routes of each pair."""
+        self.staged_network()
+        routed = legs.od_points(self.with_vectors(self.labelled_routes).where("label = 1"))
+        both = [("event", self.event_points.join(routed.select("event_id", "o", "d"), ["event_id", "o", "d"], "left_semi")), ("route", routed)]
+        named = [plane.plane(staged(p, "points")).select(F.lit(k).alias("domain"), "*") for k, p in both]
+        return named[0].unionByName(named[1])
+
+    def staged_network(self) -> None:
+        """The network tables are bounded by stations and feed every branch of the methods: computed once."""
+        self.hops, self.affected = staged(self.hops, "hops"), staged(self.affected, "affected")
+
+    @cached_property
+    def method_tables(self) -> tuple[DataFrame, DataFrame]:
+        """Points of all affected pairs, with labels where there are any, and routes."""
+        self.staged_network()
+        points = self.event_points.join(self.labels, ["event_id", "o", "d"], "left").select("event_id", "o", "d", "stay_ratio", "delay", "f")
+        return staged(points, "points"), staged(self.with_vectors(self.profiled), "routes")
 
     def errors(self, rounds: int) -> DataFrame:
-        # The network tables are bounded by stations and feed every branch below: computed once.
-        self.hops = staged(self.hops, "hops")
-        self.affected = staged(self.affected, "affected")
-        points = self.labels.join(self.event_points, ["event_id", "o", "d"]).select("event_id", "o", "d", "stay_ratio", "delay", "f")
-        return methods.leave_one_out(staged(points, "points"), staged(self.profiled, "routes"), fixtures.MAIN_EVENTS, rounds)
+        points, found = self.method_tables
+        return methods.leave_one_out(points.where("stay_ratio IS NOT NULL"), found, fixtures.MAIN_EVENTS, rounds)
 
     @cached_property
     def fixture_errors(self) -> DataFrame:

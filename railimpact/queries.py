@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from .operators import access, evaluate, impact, methods, network, regulars, routes
+from .operators import access, evaluate, impact, legs, methods, network, plane, regulars, routes
 from .plans.context import Context
 from .sources import fixtures
 from .streaming import live
@@ -245,7 +245,82 @@ def near_services(c):
 
 @query
 def candidate_routes(c):
-    return c.candidates
+    return c.candidates.drop("leg_walks", "leg_stops")
+
+
+@query
+def candidates_top7(c):
+    """Candidates of the seven most travelled patterns."""
+    return routes.popular(c.candidates, c.observed, 7).select("event_id", "o", "d", "signature")
+
+
+@query
+def candidates_top2(c):
+    return routes.popular(c.candidates, c.observed, 2).select("event_id", "o", "d", "signature")
+
+
+@query
+def learned_limits(c):
+    return routes.learned_limits(c.candidates, c.observed)
+
+
+@query
+def sweep_detour(c):
+    """Candidates by event under several detour limits, counted in one pass."""
+    n = [F.count_if(F.col("detour") < x).alias(f"below_{x}".replace(".", "_")) for x in (1.1, 1.25, 1.5, 2.0)]
+    return c.candidates_at(max_detour=2.0).groupBy("event_id").agg(*n)
+
+
+@query
+def sweep_walk(c):
+    """Candidates by event under several walking limits."""
+    each = [c.candidates_at(metres=float(m)).groupBy("event_id").agg(F.count("*").alias("n")).select(F.lit(m).alias("metres"), "event_id", "n") for m in (300, 500)]
+    return each[0].unionByName(each[1])
+
+
+@query
+def sweep_trim(c):
+    """Regular riders by event and share cut from each cluster."""
+    freq = regulars.frequent(regulars.dominant(c.counts))
+    each = [regulars.trim_entropy(freq, f).groupBy("event_id").agg(F.count("*").alias("riders")).select(F.lit(f).alias("cut"), "event_id", "riders") for f in (0.0, 0.25, 0.5)]
+    return each[0].unionByName(each[1]).unionByName(each[2])
+
+
+@query
+def sweep_min_trips(c):
+    """Frequent riders by event under several least counts, in one pass."""
+    n = [F.count_if(F.col("m_h") >= F.greatest(F.col("total") * 0.5, F.lit(e))).alias(f"eps_{e}") for e in (2, 5, 10)]
+    return regulars.dominant(c.counts).groupBy("event_id").agg(*n)
+
+
+@query
+def trip_regions(c):
+    """Bus rides by the stations in whose regions they begin and end."""
+    region = access.nearest_station(c.stops, fixtures.stations(c.spark, c.sf_dir))
+    return access.trip_regions(access.bus_rides(c.stops), region).groupBy("o", "d").agg(F.count("*").alias("rides"))
+
+
+@query
+def affected_riders(c):
+    return impact.affected_riders(c.regulars, c.affected)
+
+
+@query
+def event_table(c):
+    return impact.event_table(c.main_events, c.removed, c.counts, c.regulars, c.affected)
+
+
+@query
+def station_riders(c):
+    r = legs.station_riders(c.past)
+    return r.select("event_id", "station", F.round("boardings", 6).alias("boardings"), F.round("alightings", 6).alias("alightings"))
+
+
+@query
+def leg_points(c):
+    """Statistics of the concatenated leg features by pair: one row a component of the point."""
+    p = legs.od_points(c.with_vectors(c.labelled_routes))
+    return p.select("event_id", "o", "d", F.posexplode("f").alias("i", "x"))
 
 
 @query
@@ -290,7 +365,39 @@ def features_event(c):
 
 @query
 def od_points(c):
-    return methods.od_points(c.profiled)
+    return legs.od_points(c.with_vectors(c.labelled_routes))
+
+
+@query
+def domain_plane(c):
+    return c.planes
+
+
+@query
+def domain_overlap(c):
+    return plane.overlap(c.planes)
+
+
+@query
+def predict_onset(c):
+    """Event 1 as just announced, learned from the others."""
+    return methods.at_onset(*c.method_tables, 1)
+
+
+@query
+def route_quality(c):
+    found = c.method_tables[1]
+    return methods.route_quality(methods.selected(found, fixtures.MAIN_EVENTS), found)
+
+
+@query
+def largest_event_errors(c):
+    """Mean errors of the methods on the event with most affected pairs, learned from the others."""
+    points, found = c.method_tables
+    most = points.groupBy("event_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "event_id").limit(1).select("event_id")
+    errors = methods.leave_one_out(points.where("stay_ratio IS NOT NULL"), found, fixtures.MAIN_EVENTS, 1)
+    g = errors.join(F.broadcast(most), "event_id", "left_semi").groupBy("event_id", "method", "metric")
+    return g.agg(F.round(F.avg("ae"), 6).alias("mae"), F.count("*").alias("pairs"))
 
 
 @query
