@@ -103,7 +103,7 @@ def selected(routes: DataFrame, events: int, rnd: int = 1) -> DataFrame:
     """(held, picker, o, d, signature, label): the held events' routes that ensemble and sphere choose, one task an event."""
     held = F.broadcast(routes.sparkSession.range(1, events + 1).selectExpr("CAST(id AS INT) AS held"))
 
-    def run(key, r: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, r: pd.DataFrame) -> pd.DataFrame:
         e = int(key[0])
         picks = _picks(r.sort_values([*ORDER, "signature"], ignore_index=True), e, rnd, np.random.default_rng([e, rnd]))
         rows = [p[p["event_id"] == e].assign(held=e, picker=k) for k, p in picks.items() if k != "truth"]
@@ -132,7 +132,7 @@ def at_onset(points: DataFrame, routes: DataFrame, event: int) -> DataFrame:
     r = routes.select(*ROUTE_ROW, *ROUTE).withColumn("label", F.when(own, 0).otherwise(F.col("label")))
     r = r.where(~own | F.col("walk_m").isNotNull()).withColumn("t", F.lit(0)).groupBy("t")
 
-    def run(key, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         a, b = a.sort_values(ORDER, ignore_index=True), b.sort_values([*ORDER, "signature"], ignore_index=True)
         rng = np.random.default_rng([event, 0])
         x, new = _points(_picks(b, event, 0, rng)["ensemble"], a), (a["event_id"] == event).to_numpy()
@@ -157,7 +157,7 @@ def leave_one_out(points: DataFrame, routes: DataFrame, events: int, rounds: int
     p = points.crossJoin(tasks()).groupBy("held", "rnd")
     r = routes.select(*ROUTE_ROW, *ROUTE).crossJoin(tasks()).groupBy("held", "rnd")
 
-    def run(key, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         return _round(a.sort_values(ORDER, ignore_index=True), b.sort_values([*ORDER, "signature"], ignore_index=True), int(key[0]), int(key[1]))
 
     return p.cogroup(r).applyInPandas(run, ERRORS)

@@ -117,6 +117,7 @@ class Context:
     def planes(self) -> DataFrame:
         """Both domains' points on their planes; the route domain over the travelled routes of each pair."""
         self.staged_network()
+        self.labelled_routes = staged(self.labelled_routes, "labelled")
         routed = legs.od_points(self.with_vectors(self.labelled_routes).where("label = 1"))
         both = [("event", self.event_points.join(routed.select("event_id", "o", "d"), ["event_id", "o", "d"], "left_semi")), ("route", routed)]
         named = [plane.plane(staged(p, "points")).select(F.lit(k).alias("domain"), "*") for k, p in both]
@@ -130,6 +131,9 @@ class Context:
     def method_tables(self) -> tuple[DataFrame, DataFrame]:
         """Points of all affected pairs, with labels where there are any, and routes."""
         self.staged_network()
+        self.past = staged(self.past, "past")
+        self.labelled_routes = staged(self.labelled_routes, "labelled")
+        self.profiled = staged(self.profiled, "profiled")
         points = self.event_points.join(self.labels, ["event_id", "o", "d"], "left").select("event_id", "o", "d", "stay_ratio", "delay", "f")
         return staged(points, "points"), staged(self.with_vectors(self.profiled), "routes")
 
