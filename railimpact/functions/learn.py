@@ -158,12 +158,26 @@ def cv_mae(make, x: np.ndarray, y: np.ndarray, fold: np.ndarray) -> float:
     return float(err.mean())
 
 
+def _without_each(x: np.ndarray, y: np.ndarray, fold: np.ndarray) -> np.ndarray:
+    """Cross-validated errors of the linear model without each column in turn: one inverse a fold gives them all, as
+    the weights without column j are w - P[:, j] * w[j] / P[j, j]."""
+    err = np.zeros(x.shape[1])
+    for k in np.unique(fold):
+        t = fold == k
+        a, b = np.c_[x[~t], np.ones((~t).sum())], np.c_[x[t], np.ones(t.sum())]
+        inverse = np.linalg.inv(a.T @ a + 1e-6 * np.eye(a.shape[1]))
+        w = inverse @ a.T @ y[~t]
+        each = w[:, None] - inverse * (w / np.diag(inverse))
+        err += np.abs(b @ each[:, :-1] - y[t][:, None]).sum(0)
+    return err / len(y)
+
+
 def eliminate(x: np.ndarray, y: np.ndarray, fold: np.ndarray) -> np.ndarray:
     """Backward elimination on the linear model's cross-validated error: drop while it does not get worse."""
     keep = np.flatnonzero(x.std(0) > 1e-12)
     best = cv_mae(Linear, x[:, keep], y, fold) if len(keep) else np.inf
     while len(keep) > 1:
-        tries = [cv_mae(Linear, x[:, np.delete(keep, i)], y, fold) for i in range(len(keep))]
+        tries = _without_each(x[:, keep], y, fold)
         i = int(np.argmin(tries))
         if tries[i] > best + 1e-12:
             break

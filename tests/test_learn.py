@@ -72,3 +72,15 @@ def test_one_round_of_all_methods():
     out = methods._round(points, routes, 2, 1)
     assert set(out["method"]) == {*methods.METHODS, "constant"} and set(out["event_id"]) == {2} and len(out) == 2 * 6 * 12
     assert (out["ae"] >= 0).all() and out["ae"].notna().all()
+
+
+def test_errors_without_each_column_against_refits():
+    import numpy as np
+
+    from railimpact.functions import learn
+
+    r = np.random.default_rng(2)
+    x, fold = r.normal(size=(60, 7)), np.arange(60) % 5
+    y = x @ r.normal(size=7) + r.normal(size=60)
+    want = [learn.cv_mae(learn.Linear, np.delete(x, j, 1), y, fold) for j in range(7)]
+    assert np.allclose(learn._without_each(x, y, fold), want, atol=1e-7)
