@@ -69,6 +69,7 @@ def test_one_round_of_all_methods():
     keys = [(e, o, d) for e in (1, 2, 3) for o in range(3) for d in range(4)]
     points = pd.DataFrame(keys, columns=["event_id", "o", "d"]).assign(stay_ratio=rng.random(len(keys)), delay=rng.random(len(keys)) * 9, f=[rng.normal(size=3) for _ in keys])
     routes = pd.DataFrame([(*k, 1 + i % 2, int(i % 3 == 0), rng.random(), *rng.random(len(methods.ROUTE))) for k in keys for i in range(6)], columns=["event_id", "o", "d", "n_legs", "label", "similarity", *methods.ROUTE])
+    routes["v"] = [list(rng.random(methods.width(n))) for n in routes["n_legs"]]
     out = methods._round(points, routes, 2, 1)
     assert set(out["method"]) == {*methods.METHODS, "constant"} and set(out["event_id"]) == {2} and len(out) == 2 * 6 * 12
     assert (out["ae"] >= 0).all() and out["ae"].notna().all()
