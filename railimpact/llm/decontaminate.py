@@ -1,13 +1,15 @@
 """Benchmark decontamination by SimHash windows and a multi-index of Hamming blocks.
 
 Every benchmark item is a fingerprint of its word shingles.  A document's windows of exactly an item's size
-are fingerprinted from running sums of bit votes.  Windows that share no shingle with any item cannot reach
+are fingerprinted from running sums of bit votes; a document shorter than an item is one window, compared with
+that item as it is (a passage less some words).  Windows that share no shingle with any item cannot reach
 the similarity, so votes are summed only around positions whose shingle some item holds; nothing else is
 skipped.  The index cuts fingerprints into blocks and files each item under every block value within one bit,
 so with eight blocks every item within fifteen bits of a window is found.  Candidates are then compared on
 their shingles, each weighted by how few items hold it.
 
-The benchmark is broadcast behind a check of its size; more items than `max_items` are searched in slices.
+The benchmark is broadcast behind a check of its size; more items than `max_items`, or more text than
+`max_bytes`, are searched in slices.
 
 Defined cases: null and empty texts are clean; items without words match nothing; an item of fewer words than
 a shingle is one shingle of its own length; repeated rows and repeated items are each answered; further
@@ -23,6 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, LongType, StringType, StructField, StructType
 
 from .words import WordHasher, windows
 
@@ -125,8 +128,22 @@ class Benchmark:
             cuts = np.flatnonzero(np.diff(anchors) > reach)
             for lo, hi in zip(np.r_[0, cuts + 1], np.r_[cuts, len(anchors) - 1]):
                 self._region(s, max(0, anchors[lo] - reach), min(len(s), anchors[hi] + reach + 1), width, sizes, out)
+            for size in sizes[sizes > len(words)]:
+                self._whole(s, int(size), out)
         return out
 
+    def _whole(self, s: np.ndarray, size: int, out: dict[int, float]) -> None:
+        """A text of fewer words than the items of this size is one window."""
+        at_size, index = self.index[size]
+        for item in at_size[index.within(packed(votes(s).sum(axis=0)[None, :]))[1]].tolist():
+            self._meet(s, item, out)
+
+    def _meet(self, window: np.ndarray, item: int, out: dict[int, float]) -> None:
+        got = self.similarity(window, item)
+        if got * 100 >= self.percent:
+            name = int(self.ids[item])
+            out[name] = max(out.get(name, 0.0), got)
+
     def _region(self, s: np.ndarray, begin: int, end: int, width: int, sizes: np.ndarray, out: dict[int, float]) -> None:
         for at in range(begin, end, 4096):
             stop = min(end, at + 4096 + int(sizes[-1]))
@@ -139,41 +156,57 @@ class Benchmark:
                 at_size, index = self.index[int(size)]
                 q, i = index.within(packed(sums[n : n + first] - sums[:first]))
                 for a, item in zip(q.tolist(), at_size[i].tolist()):
-                    got = self.similarity(s[at + a : at + a + n], item)
-                    if got * 100 >= self.percent:
-                        name = int(self.ids[item])
-                        out[name] = max(out.get(name, 0.0), got)
+                    self._meet(s[at + a : at + a + n], item, out)
+
+
+class _Kept:
+    """The index of the last benchmark a worker process saw: built once a process, not once a task."""
 
+    asked: tuple = ()
+    built: Benchmark | None = None
 
-def _tagger(items: list[tuple[int, str | None]], k: int, percent: int):
+    @classmethod
+    def of(cls, items, k: int, percent: int) -> Benchmark:
+        if not cls.asked or cls.asked[0] is not items or cls.asked[1:] != (k, percent):
+            cls.asked, cls.built = (items, k, percent), Benchmark(items.value, k, percent)
+        return cls.built
+
+
+def _tagger(items, k: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bench = Benchmark(items, k, percent)
         for b in batches:
+            bench = _Kept.of(items, k, percent)
             found = [sorted(bench.hits(t).items()) for t in b.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(1, b.num_columns)), pa.array([[i for i, _ in f] for f in found], pa.list_(pa.int64())), pa.array([max((x for _, x in f), default=0.0) for f in found], pa.float64())], [*b.schema.names[1:], "items", "similarity"])
+            ids = pa.array([[i for i, _ in f] for f in found], pa.list_(pa.int64()))
+            best = pa.array([max((x for _, x in f), default=0.0) for f in found], pa.float64())
+            yield pa.RecordBatch.from_arrays([*b.columns, ids, best], [*b.schema.names, "items", "similarity"])
 
     return run
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, words: int = 5, percent: int = 80, max_items: int = 200_000, keep: tuple[str, ...] = ()) -> DataFrame:
-    """Per row: doc_id (and the columns of keep), items (ids found in it, ascending), similarity (the best, else 0)."""
+def contaminated(docs: DataFrame, benchmark: DataFrame, words: int = 5, percent: int = 80, max_items: int = 200_000, max_bytes: int = 1 << 28, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Per row: doc_id (and the columns of keep), items (ids found in it, ascending), similarity (the best, else 0).
+
+    A kept column named items or similarity comes out under its name with `doc_` before it.
+    The benchmark is searched in slices of at most about `max_items` items and `max_bytes` of text, one pass over
+    the texts each.
+    """
     bench = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("item_id IS NOT NULL")
-    total = bench.count()
-    slices = max(1, -(-total // max_items))
-    rows = docs.select(F.col("text").cast("string").alias("_text"), F.col("doc_id").cast("long").alias("doc_id"), *keep)
-    out = None
+    total, size = bench.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
+    slices = max(1, -(-total // max_items), -(-size // max_bytes))
+    row = F.struct(F.col("doc_id").cast("long").alias("doc_id"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(keep)])
+    out = docs.select(F.col("text").cast("string").alias("text"), row.alias("row"))
+    schema = StructType([*out.schema.fields, StructField("items", ArrayType(LongType())), StructField("similarity", DoubleType())])
     for i in range(slices):
-        part = sorted(((r.item_id, r.text) for r in bench.where(F.pmod(F.xxhash64("item_id"), F.lit(slices)) == i).collect()), key=lambda r: (r[0], r[1] or ""))
-        if out is None:
-            schema = ", ".join([f"{f.name} {f.dataType.simpleString()}" for f in rows.schema.fields[1:]])
-            names = [f.name for f in rows.schema.fields[1:]]
-            out = rows if slices > 1 else rows.mapInArrow(_tagger(part, words, percent), f"{schema}, items array<bigint>, similarity double")
-        if slices > 1:
-            now = out if i == 0 else out.select("_text", *names, "items", "similarity")
-            tagged = now.select("_text", F.col("_text").alias("_kept"), *[c for c in now.columns if c != "_text" and c not in ("items", "similarity")], *([F.col("items").alias("_items"), F.col("similarity").alias("_best")] if i else []))
-            fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in tagged.schema.fields[1:])
-            tagged = tagged.mapInArrow(_tagger(part, words, percent), f"{fields}, items array<bigint>, similarity double")
-            if i:
-                tagged = tagged.withColumn("items", F.array_sort(F.array_union("_items", "items"))).withColumn("similarity", F.greatest("_best", "similarity")).drop("_items", "_best")
-            out = tagged.withColumnRenamed("_kept", "_text")
-    return out.drop("_text")
+        part = bench.where(F.pmod(F.xxhash64("item_id"), F.lit(slices)) == i).collect()
+        items = docs.sparkSession.sparkContext.broadcast(sorted(((r.item_id, r.text) for r in part), key=lambda r: (r[0], r[1] or "")))
+        if i:  # the row carries what earlier slices found
+            row = F.struct(F.col("row"), F.col("items"), F.col("similarity"))
+            fields = [StructField("text", StringType()), StructField("row", StructType(schema.fields[1:]))]
+            out = out.select("text", row.alias("row")).mapInArrow(_tagger(items, words, percent), StructType([*fields, *schema.fields[2:]]))
+            both = F.array_sort(F.array_union("row.items", "items")).alias("items")
+            out = out.select("text", F.col("row.row").alias("row"), both, F.greatest("row.similarity", "similarity").alias("similarity"))
+        else:
+            out = out.mapInArrow(_tagger(items, words, percent), schema)
+    name = lambda c: f"doc_{c}" if c in ("items", "similarity") else c
+    return out.select("row.doc_id", *[F.col(f"row.c{i}").alias(name(c)) for i, c in enumerate(keep)], "items", "similarity")

@@ -1,10 +1,18 @@
 """Exact dedup over a cuckoo-filter index of live digests.
 
 Texts are equal when identical after every run of the six ASCII white-space characters becomes one space.
-The JVM digests the normalised text (SHA-256); equal digests are pre-aggregated before the shuffle, so a
-text that fills a third of the corpus reaches its index bucket as one row per task.  Each bucket owns a
-cuckoo filter and the exact keys behind it: a filter miss proves a digest new, a hit is verified against
-the stored keys, and an insertion that finds no seat doubles the filter and reseats it from those keys.
+The JVM digests the normalised text; the index decides which rows are copies, twice by the same code: each task
+first indexes its own rows and hands on one entry per text (so a text that fills a third of the corpus reaches
+its bucket as one row per task and `most` live entries), then each bucket of digests indexes those entries.
+
+A key is 40 bytes: a 64-bit hash that names the filter's seats, and the content it is verified against, the
+SHA-256 of the whole text.  A filter miss proves a text new.  A hit, which may be another text's fingerprint, is
+looked up among the bucketed keys; only an equal key is a copy.  If the copy has the smaller doc_id, the live entry is
+deleted and the smaller one inserted in its place.  An insertion that finds no seat doubles the filter and
+reseats it from the stored keys.
+
+A bucket holds one key a distinct text; `buckets` (the session's shuffle partitions, if not given) bounds its
+memory, at about 300 bytes a key.
 
 Defined cases: null counts as the empty text; empty and blank texts are texts like others (a blank one
 equals a single space); repeated rows are copies; of equal rows the smallest non-null doc_id stays (all
@@ -103,26 +111,52 @@ def normalised(text: Column) -> Column:
     return F.regexp_replace(F.coalesce(text, F.lit("")), SPACE_RUN, " ")
 
 
-def _indexed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    index = CuckooIndex()
-    for b in batches:
-        for digest, doc, count in zip(*(b.column(i).to_pylist() for i in range(3))):
-            if not index.insert(digest, held := [doc, count]):
-                held = index.values[digest]
-                held[0] = doc if held[0] is None else held[0] if doc is None else min(doc, held[0])
-                held[1] += count
-    live = list(index.values.items())
-    for i in range(0, len(live), 20_000):
-        part = live[i : i + 20_000]
-        yield pa.RecordBatch.from_arrays([pa.array([d for d, _ in part], pa.binary()), pa.array([v[0] for _, v in part], pa.int64()), pa.array([v[1] for _, v in part], pa.int64())], ["digest", "keep_id", "group_size"])
+def _lower(a: int | None, b: int | None) -> int | None:
+    return b if a is None else a if b is None else min(a, b)
+
+
+def _live(index: CuckooIndex, size: int = 20_000) -> Iterator[pa.RecordBatch]:
+    entries = list(index.values.items())
+    for i in range(0, len(entries), size):
+        part = entries[i : i + size]
+        columns = pa.array([k for k, _ in part], pa.binary()), pa.array([d for _, (d, _) in part], pa.int64()), pa.array([c for _, (_, c) in part], pa.int64())
+        yield pa.RecordBatch.from_arrays(list(columns), ["key", "keep_id", "group_size"])
+
+
+def _indexed(most: int | None = None):
+    """(key, smallest doc_id, rows) of every live key; past `most` keys the index is handed on and begun anew."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        index = CuckooIndex()
+        for b in batches:
+            for key, doc, count in zip(*(b.column(i).to_pylist() for i in range(3))):
+                if index.insert(key, (doc, count)):
+                    continue
+                held, n = index.values[key]
+                low = _lower(held, doc)
+                if low == held:
+                    index.values[key] = (held, n + count)
+                else:
+                    index.delete(key)
+                    index.insert(key, (low, n + count))
+            if most and len(index) > most:
+                yield from _live(index)
+                index = CuckooIndex()
+        yield from _live(index)
+
+    return run
 
 
-def exact_groups(docs: DataFrame, buckets: int | None = None) -> DataFrame:
+def exact_groups(docs: DataFrame, buckets: int | None = None, most: int = 100_000) -> DataFrame:
     """Per row: doc_id, keep_id, group_size, kept, text_sha256."""
     spark = docs.sparkSession
     n = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.unhex(F.sha2(normalised(F.col("text").cast("string")), 256)).alias("digest"))
-    counted = rows.groupBy("digest").agg(F.min("doc_id").alias("doc"), F.count("*").alias("c"))
-    live = counted.repartition(n, "digest").mapInArrow(_indexed, "digest binary, keep_id long, group_size long")
-    out = rows.join(live, "digest")
-    return out.select("doc_id", "keep_id", "group_size", F.coalesce(F.col("doc_id") == F.col("keep_id"), F.lit(False)).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
+    entry = "key binary, keep_id long, group_size long"
+    text = normalised(F.col("text").cast("string"))
+    key = F.concat(F.unhex(F.lpad(F.hex(F.xxhash64(text)), 16, "0")), F.unhex(F.sha2(text, 256)))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), key.alias("key"))
+    own = rows.select("key", "doc_id", F.lit(1).cast("long").alias("n")).mapInArrow(_indexed(most), entry)
+    live = own.repartition(n, "key").mapInArrow(_indexed(), entry)
+    out = rows.join(live, "key")
+    kept = F.coalesce(F.col("doc_id") == F.col("keep_id"), F.lit(False)).alias("kept")
+    return out.select("doc_id", "keep_id", "group_size", kept, F.lower(F.hex(F.substring("key", 9, 32))).alias("text_sha256"))

@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, IntegerType, StructField, StructType
 
 from .toxicity import held_out, labelled_sample
 
@@ -141,15 +142,21 @@ def train_quality(docs: DataFrame, labels: DataFrame, p: BoostParams = BoostPara
 
 
 def score_quality(docs: DataFrame, model: FlatTrees, folds: int = 3, held: int = 1, keep: tuple[str, ...] = ()) -> DataFrame:
-    """Per row: doc_id, held_out, score, predicted, and the columns named in keep."""
-    rows = docs.select(F.col("text").cast("string").alias("body"), F.col("doc_id").cast("long").alias("doc_id"), held_out(folds, held).alias("held_out"), *[F.col(c).alias(f"_{c}") for c in keep])
-    schema = ", ".join(["doc_id long, held_out boolean, score double, predicted int", *(f"{c} {rows.schema[f'_{c}'].dataType.simpleString()}" for c in keep)])
-    names = ["doc_id", "held_out", "score", "predicted", *keep]
+    """Per row: doc_id, held_out, score, predicted, and the columns named in keep.
+
+    A kept column with the name of one of the first four comes out with `doc_` before it.
+    """
+    results = ("doc_id", "held_out", "score", "predicted")
+    row = F.struct(F.col("doc_id").cast("long").alias("doc_id"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(keep)])
+    rows = docs.select(F.col("text").cast("string").alias("body"), row.alias("row"), held_out(folds, held).alias("held_out"))
+    schema = StructType([*rows.schema.fields[1:], StructField("score", DoubleType()), StructField("predicted", IntegerType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             x = np.array([statistics(t) for t in b.column(0).to_pylist()]).reshape(b.num_rows, len(STATISTICS))
             s = model.scores(x)
-            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(s), pa.array((s >= 0.5).astype(np.int32)), *(b.column(3 + i) for i in range(len(keep)))], names)
+            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], schema.names)
 
-    return rows.mapInArrow(run, schema)
+    out = rows.mapInArrow(run, schema)
+    name = lambda c: f"doc_{c}" if c in results else c
+    return out.select("row.doc_id", *results[1:], *[F.col(f"row.c{i}").alias(name(c)) for i, c in enumerate(keep)])

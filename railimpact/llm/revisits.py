@@ -10,7 +10,8 @@ blocks hand the last response on through a table with one row per block, and a r
 
 Defined cases: a null or empty URL has a null canonical form and its revisits are orphans; captures at the
 same instant do not see each other; of several responses at one instant the largest record_id counts;
-repeated rows are resolved each; null headers count as none; empty in, empty out; further columns are ignored.
+repeated rows are resolved each, and a repeated response counts once (of responses equal in record_id and
+instant, the largest by tag, digest and headers); null headers count as none; empty in, empty out; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -48,7 +49,10 @@ def resolve_revisits(records: DataFrame, span: int = 1 << 16) -> DataFrame:
     inside = Window.partitionBy("canonical_url", "block").orderBy("ts").rangeBetween(Window.unboundedPreceding, -1)
     near = keyed.withColumn("near", F.max(slim).over(inside)).where("kind = 'revisit'").drop("kind")
     near = near.join(carried, ["canonical_url", "block"], "left").withColumn("at", F.coalesce("near", "carried")).withColumn("target", F.col("at.record_id"))
-    base = r.where("kind = 'response'").select(F.col("record_id").alias("base_id"), F.col("ts").alias("base_ts"), F.col("etag").alias("base_etag"), F.col("digest").alias("base_digest"), F.col("headers").alias("base_headers"))
+    whole = F.struct("etag", "digest", F.to_json("headers").alias("text"), F.map_entries("headers").alias("headers"))
+    one = r.where("kind = 'response'").groupBy("record_id", "ts").agg(F.max(whole).alias("x"))
+    one = one.select("record_id", "ts", "x.etag", "x.digest", F.map_from_entries("x.headers").alias("headers"))
+    base = one.select(F.col("record_id").alias("base_id"), F.col("ts").alias("base_ts"), F.col("etag").alias("base_etag"), F.col("digest").alias("base_digest"), F.col("headers").alias("base_headers"))
     got = near.withColumn("at_ts", F.col("at.ts")).join(base, F.expr("target = base_id AND at_ts = base_ts"), "left")
     agree = F.coalesce(F.col("etag") == F.col("base_etag"), F.col("digest") == F.col("base_digest"), F.lit(True))
     status = F.when(F.col("target").isNull(), "orphan").when(agree, "resolved").otherwise("validator_mismatch")

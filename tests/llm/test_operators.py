@@ -134,6 +134,33 @@ def test_exact_groups(spark):
     assert exact_dedup.exact_groups(docs(spark, rows).where("false")).count() == 0
 
 
+def test_exact_groups_through_small_indexes(spark):
+    r = random.Random(21)
+    rows = [(i, r.choice(["a b", "a  b", "c", "", None, f"t{i % 50}"]), "s") for i in r.sample(range(900), 600)]
+    group = defaultdict(list)
+    for i, t, _ in rows:
+        group[re.sub(" +", " ", t or "")].append(i)
+    want = {i: (min(g), len(g), i == min(g)) for g in group.values() for i in g}
+    for buckets, most in ((1, 5), (7, 1), (3, 100_000)):
+        got = exact_dedup.exact_groups(docs(spark, rows).repartition(5), buckets, most).collect()
+        assert {x.doc_id: (x.keep_id, x.group_size, x.kept) for x in got} == want and len(got) == len(rows)
+
+
+def test_equal_fingerprints_are_told_apart_by_content():
+    """Keys with the same seats and fingerprint: only the content behind a hit makes a copy."""
+    import pyarrow as pa
+
+    r = random.Random(22)
+    keys = [bytes(8) + hashlib.sha256(bytes([i])).digest() for i in range(40)]
+    index = exact_dedup.CuckooIndex(4)
+    assert all(index.insert(k) for k in keys[:8]) and index.may_hold(keys[20]) and keys[20] not in index
+    few = keys[:8]
+    rows = [(r.choice(few), r.choice([None, *range(100)]), 1) for _ in range(500)]
+    batch = pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), (pa.binary(), pa.int64(), pa.int64()))], ["key", "keep_id", "n"])
+    got = {x["key"]: (x["keep_id"], x["group_size"]) for b in exact_dedup._indexed()(iter([batch])) for x in b.to_pylist()}
+    assert got == {k: (min(d for j, d, _ in rows if j == k and d is not None), sum(j == k for j, _, _ in rows)) for k in few}
+
+
 def test_cuckoo_index_against_a_set():
     r, index, live = random.Random(2), exact_dedup.CuckooIndex(4), set()
     keys = [hashlib.sha256(bytes([i % 256, i // 256])).digest() for i in range(3000)]
@@ -205,12 +232,12 @@ def test_flat_trees_equal_a_walk():
 
 
 def brute_hits(bench, text):
-    """Every window of every item's size, on exact similarity alone."""
+    """Every window of every item's size, and whole texts shorter than an item, on exact similarity alone."""
     words = decontaminate._words(text)
     h = bench.hasher.hashes(words)
     out = {}
     for j, (i, n) in enumerate(zip(bench.ids, bench.size)):
-        for a in range(len(words) - n + 1):
+        for a in range(max(len(words) - n, 0) + 1 if words else 0):
             s = bench.similarity(decontaminate.windows(h[a : a + n], bench.k), j)
             if s * 100 >= bench.percent:
                 out[int(i)] = max(out.get(int(i), 0), s)
@@ -237,9 +264,13 @@ def test_decontamination_against_brute_force(spark):
     b = decontaminate.Benchmark(items, 5, 80)
     want = {i: sorted(brute_hits(b, t)) for i, t, _ in rows}
     for most in (1000, 7):
-        got = {x.doc_id: sorted(x["items"]) for x in decontaminate.contaminated(docs(spark, rows).drop("items"), bench, max_items=most).collect()}
+        got = {x.doc_id: sorted(x["items"]) for x in decontaminate.contaminated(docs(spark, rows), bench, max_items=most).collect()}
         assert got == want
     assert sum(map(bool, want.values())) > 20 and want[100] == [90]
+    short = [(i, " ".join(t.split()[:-1]), None) for i, t in items if t and len(t.split()) >= 40]
+    for size in (1 << 28, 400):
+        got = {x.doc_id: (sorted(x["items"]), x.doc_items, x["doc_similarity"]) for x in decontaminate.contaminated(docs(spark, short).withColumn("similarity", F.lit("q")), bench, max_bytes=size, keep=("items", "similarity")).collect()}
+        assert len(short) > 4 and got == {i: ([i], "z", "q") for i, _, _ in short} and all(i in brute_hits(b, t) for i, t, _ in short)
     assert [x["items"] for x in decontaminate.contaminated(docs(spark, rows).where("doc_id = 1"), bench.where("false")).collect()] == [[]]
 
 
@@ -300,6 +331,8 @@ def test_revisits_against_a_plain_search(spark):
         if agree:
             assert got[i].headers == {"etag": str(i), "server": "s", "body": str(best[0])}
     assert revisits.resolve_revisits(df.where("false")).count() == 0
+    twice = revisits.resolve_revisits(df.union(df), span=256).collect()
+    assert len(twice) == 2 * len(got) and all(x == got[x.record_id] for x in twice)
 
 
 def close_pairs(lines, percent):
@@ -471,6 +504,31 @@ def test_pipeline_against_its_parts(spark, tmp_path):
     assert sorted(r.doc_id for r in cp.run(spark, SF).select("doc_id").collect()) == sorted(r.doc_id for r in cur.collect())
 
 
+def test_pipeline_on_odd_tables(spark):
+    """Nulls, empty and very long texts, repeated rows and names of results: stages lose only what they decide on."""
+    import corpus_pipeline as cp
+
+    clash = ["score", "held_out", "predicted", "items", "similarity", "row", "_id", "a.b"]
+    d = docs(spark, edge_rows() + [(20, " ".join(f"other{i}" for i in range(50)), "d"), (20, " ".join(f"word{i % 977}" for i in range(30_000)), "d")])
+    for c in clash:
+        d = d.drop(c) if "." not in c else d
+        d = d.withColumn(c, F.lit("held"))
+    rows = sorted(map(str, (tuple(r) for r in d.collect())))
+    for name, stage in cp.STAGES[:-1]:
+        out = stage(spark, d, SF)
+        assert out.columns == d.columns, name
+        got = [tuple(r) for r in out.collect()]
+        if name != "line dedup":
+            assert set(map(str, got)) <= set(rows), name
+        if name == "n-gram Jaccard join":
+            ids = sorted(str(r[0]) for r in got)
+            assert ids == sorted(["1", "2", "3", "4", "6", "8", "9", "9", "20", "20", "None"])
+        if name == "benchmark decontamination":
+            assert sorted(map(str, got)) == rows
+        assert stage(spark, d.where("false"), SF).count() == 0
+    assert cp.STAGES[-1][1](spark, d, SF).count() == len(rows)
+
+
 @pytest.mark.parametrize("name", ["op2_exact_dedup", "op6_warc_revisits"])
 def test_oracles(spark, name):
     import duckdb
