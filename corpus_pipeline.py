@@ -17,31 +17,39 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def _boxed(docs: DataFrame) -> DataFrame:
+    """doc_id, text and all columns in one struct `row`, so that no name of theirs meets one of an operator's."""
+    return docs.select("doc_id", "text", F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+
+
 def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Quality classifier: documents it rejects go."""
     model = quality.train_quality(docs, _table(spark, sf_dir, "labels"))
-    others = [c for c in docs.columns if c != "doc_id"]
-    return quality.score_quality(docs, model, keep=tuple(others)).where("predicted = 1").select(*docs.columns)
+    return quality.score_quality(_boxed(docs), model, keep=("row",)).where("predicted = 1").select("row.*")
 
 
 def distinct_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Line dedup: repeated lines go; a document of which no text is left goes with them."""
     out = line_dedup.dedup_lines(docs)
     n = F.when(F.col("n_removed") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))
-    return out.where("n_removed = 0 OR trim(text) <> ''").withColumn("n_chars", n).select(*docs.columns)
+    return out.where("n_removed = 0 OR trim(text) <> ''").withColumn("n_chars", n).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """N-gram Jaccard join on five-word shingles at 0.8: the smallest doc_id of each group stays."""
+    """N-gram Jaccard join on five-word shingles at 0.8: the smallest doc_id of each group stays.
+
+    Rows of one doc_id stay or go together: they go if each of them has a smaller doc_id in its group, so no
+    text is lost that shares its doc_id with a copy.  Rows without a doc_id stay.
+    """
     group = ngram_join.ngram_groups(docs, words=5, percent=80)
-    gone = group.where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    gone = group.groupBy("doc_id").agg(F.bool_and(F.col("doc_id") != F.col("component_id")).alias("copy")).where("copy")
+    return docs.join(gone.select("doc_id"), "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def clean_of_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Benchmark decontamination: documents that hold a benchmark item go."""
-    others = tuple(c for c in docs.columns if c != "doc_id")
-    return decontaminate.contaminated(docs, _table(spark, sf_dir, "benchmark"), keep=others).where("size(items) = 0").select(*docs.columns)
+    found = decontaminate.contaminated(_boxed(docs), _table(spark, sf_dir, "benchmark"), keep=("row",))
+    return found.where("size(items) = 0").select("row.*")
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
