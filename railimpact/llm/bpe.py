@@ -16,11 +16,14 @@ import hashlib
 import struct
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .words import each_text
+
 
 class PrefixBPE:
     """Encoder and decoder over mergeable ranks (bytes -> id); immutable but for its memos."""
@@ -166,17 +169,22 @@ def encode_documents(docs: DataFrame, ranks_path: str, pattern: str, with_ids: b
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = _loaded(ranks_path, pattern)
         for b in batches:
-            n, enc, dec, kept = [], [], [], []
-            for text in b.column(1).to_pylist():
+            n, enc, dec, kept = [], [], [], bytearray()
+            for text in each_text(b.column(1)):
                 data = b"".join(bpe.packed(text)) if text else b""
                 ids = struct.unpack(f"<{len(data) // 4}I", data)
                 n.append(len(ids))
                 enc.append(hashlib.sha256(data).hexdigest())
                 dec.append(hashlib.sha256(bpe.decode(ids)).hexdigest())
                 if with_ids:
-                    kept.append(ids)
+                    kept += data
             arrays = [b.column(0), pa.array(n, pa.int64()), pa.array(enc, pa.string()), pa.array(dec, pa.string())]
-            yield pa.RecordBatch.from_arrays([*arrays, pa.array(kept, pa.list_(pa.int32()))] if with_ids else arrays, ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", *["ids"] * with_ids])
+            if with_ids:
+                ends = np.cumsum([0, *n])
+                if ends[-1] > np.iinfo(np.int32).max:
+                    raise OverflowError("more ids in a batch than a list column holds; lower spark.sql.execution.arrow.maxRecordsPerBatch")
+                arrays.append(pa.ListArray.from_arrays(ends.astype(np.int32), pa.array(np.frombuffer(kept, dtype="<i4"))))
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", *["ids"] * with_ids])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows.mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids)

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DoubleType, LongType, StringType, StructField, StructType
 
-from .words import WordHasher, windows
+from .words import WordHasher, each_text, windows
 
 WORD = re.compile(r"\w+")
 BLOCKS, RADIUS = 8, 15
@@ -176,10 +176,11 @@ def _tagger(items, k: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             bench = _Kept.of(items, k, percent)
-            found = [sorted(bench.hits(t).items()) for t in b.column(0).to_pylist()]
+            found = [sorted(bench.hits(t).items()) for t in each_text(b.column(0))]
             ids = pa.array([[i for i, _ in f] for f in found], pa.list_(pa.int64()))
             best = pa.array([max((x for _, x in f), default=0.0) for f in found], pa.float64())
             yield pa.RecordBatch.from_arrays([*b.columns, ids, best], [*b.schema.names, "items", "similarity"])
+            bench.hasher.clear()  # the index outlives the task, its memo of words does not need to
 
     return run
 

@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, IntegerType, StructField, StructType
 
 from .toxicity import held_out, labelled_sample
+from .words import each_text
 
 STATISTICS = ("log_bytes", "log_words", "mean_word", "longest_word", "upper", "digit", "space", "other_ascii", "wide", "stop", "comma", "distinct_words", "repeated_next", "lines", "distinct_lines", "packed", "byte_entropy", "top_word", "lower_start", "mark_ends")
 
@@ -133,7 +134,7 @@ _ROWS = "doc_id long, y int, x array<double>"
 def train_quality(docs: DataFrame, labels: DataFrame, p: BoostParams = BoostParams(), folds: int = 3, held: int = 1) -> FlatTrees:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            x = [statistics(t) for t in b.column(1).to_pylist()]
+            x = [statistics(t) for t in each_text(b.column(1))]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(x, pa.list_(pa.float64()))], ["doc_id", "y", "x"])
 
     rows = labelled_sample(docs, labels, "quality", folds, held, p.max_rows).mapInArrow(run, _ROWS).collect()
@@ -153,7 +154,7 @@ def score_quality(docs: DataFrame, model: FlatTrees, folds: int = 3, held: int =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            x = np.array([statistics(t) for t in b.column(0).to_pylist()]).reshape(b.num_rows, len(STATISTICS))
+            x = np.array([statistics(t) for t in each_text(b.column(0))]).reshape(b.num_rows, len(STATISTICS))
             s = model.scores(x)
             yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], schema.names)
 

@@ -1,8 +1,11 @@
-"""Word splitting and shingle hashing for the Python workers (numpy, 64-bit)."""
+"""Reading texts, word splitting and shingle hashing for the Python workers (numpy, 64-bit)."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 import xxhash
 
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
@@ -24,6 +27,12 @@ class WordHasher(dict):
         return np.fromiter(map(self.__getitem__, words), dtype=np.uint64, count=len(words))
 
 
+def each_text(column: pa.Array, rows: int = 256) -> Iterator[str | None]:
+    """All texts of a batch, a few rows in Python at a time: a batch may hold thousands of long ones."""
+    for at in range(0, len(column), rows):
+        yield from column.slice(at, rows).to_pylist()
+
+
 def ascii_words(text: str | None) -> list[bytes]:
     """Lower-case A-Z and split at the six ASCII white-space bytes; bytes methods touch nothing else."""
     return text.encode("utf-8", "surrogatepass").lower().split() if text else []
