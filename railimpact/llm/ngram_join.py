@@ -10,10 +10,10 @@ shingles are block keys and a tree is built per block.  Rarity comes from counte
 groups counted on the whole corpus (a fixed-size array: any total order keeps the argument exact).  Blocks
 with the same members collapse into one.  Blocks larger than `tile` are cut into pairs of tiles.
 
-Whole groups without all pairs.  In the first pass a point with more than FEW partners in its block gives its
-nearest only; after components are known, the second pass searches those blocks again, with the shingles at
-hand: pairs between different components are verified in the block and only links that join two components leave
-it.  Links inside a component cannot change it, so no group is lost.
+Whole links without all pairs.  A pair that meets in several blocks belongs to the one of the least name: sets
+carry the names of their blocks, so each pair is verified once, in one block, with no exchange of pairs.  Only
+sets that a surviving pair needs carry their shingles there.  A block returns how many links each set has in it
+and a spanning forest of them, so its rows are as many as its members, while every link is counted.
 
 Defined cases: null or blank text has an empty set, size 0 and no link; repeated rows and equal texts share
 one set; a null doc_id keeps its row with a null component unless a named document is in its group; further
@@ -36,9 +36,10 @@ from .words import WordHasher, each_text, mix, shingle_set
 FAN = 16
 CHUNKS = 64
 HOT_ROWS = 1 << 20
-#: Queries searched at a time, which bounds the pairs held; partners above which only the nearest is returned first.
+#: Queries searched at a time, which bounds the pairs held.
 QUERIES = 256
-FEW = 4
+#: Rows of whole parts taken at a time.
+PART_ROWS = 8192
 
 
 def _sid(s: np.ndarray) -> int:
@@ -245,94 +246,92 @@ def _by_block(handle, most_rows: int, weigh=None):
     return run
 
 
-def _placed(t: pa.Table, groups: int):
-    """A table's (part, sid, n, vec, label) as arrays in the tree's order, and that order."""
-    block, sid, n, label = (t.column(i).to_numpy() for i in (0, 1, 2, 4))
-    order = np.lexsort((sid, n, block))
-    vec = t.column(3).to_pylist()
-    points = np.frombuffer(b"".join(vec[i] for i in order), dtype="<u2").reshape(-1, groups)
-    block, sid, n, label = block[order], sid[order], n[order], label[order]
-    return block, sid, n, np.where(points == 65535, n[:, None], points).astype(np.int32), label, order
-
-
-def _rows(a, b, crowded) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(crowded, pa.bool_())], ["a", "b", "crowded"])
-
+class _Part:
+    """Whole parts as arrays in the tree's order, from columns (part, sid, n, vec, bkey, tile, same, homes, ...)."""
+
+    def __init__(self, t: pa.Table, groups: int):
+        block, sid, n = (t.column(i).to_numpy() for i in (0, 1, 2))
+        self.order = np.lexsort((sid, n, block))
+        vec = t.column(3).to_pylist()
+        points = np.frombuffer(b"".join(vec[i] for i in self.order), dtype="<u2").reshape(-1, groups)
+        self.block, self.sid, self.n = block[self.order], sid[self.order], n[self.order]
+        self.tree = CountTree(self.block, self.n, np.where(points == 65535, self.n[:, None], points).astype(np.int32))
+        self.bkey, self.tile = t.column(4).to_numpy()[self.order], t.column(5).to_numpy()[self.order]
+        self.same = t.column(6).to_numpy(zero_copy_only=False)[self.order]
+        start, stop, homes = _flat(t.column(7), self.order)
+        self.before = self._before(start, stop, homes)
+
+    def _before(self, start: np.ndarray, stop: np.ndarray, homes: np.ndarray) -> np.ndarray:
+        """Bits of the blocks of lesser name that two or more members of a part share."""
+        size = stop - start
+        row = np.repeat(np.arange(len(size)), size)
+        home = homes[np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(start, size)]
+        low = home < self.bkey[row]
+        row, home = row[low], home[low]
+        by = np.lexsort((home, self.block[row]))
+        row, home = row[by], home[by]
+        part = self.block[row]
+        new = np.r_[True, (part[1:] != part[:-1]) | (home[1:] != home[:-1])][: len(row)]
+        at = np.flatnonzero(new)
+        many = np.diff(np.r_[at, len(row)]) > 1
+        number = np.cumsum(many) - many  # of shared homes, over all parts
+        lead = np.flatnonzero(np.r_[True, part[at][1:] != part[at][:-1]][: len(at)])
+        number -= np.repeat(number[lead], np.diff(np.r_[lead, len(at)]))
+        each = np.cumsum(new) - 1
+        kept = many[each] if len(row) else np.zeros(0, dtype=bool)
+        row, number = row[kept], number[each[kept]]
+        bits = np.zeros((int(number.max()) // 64 + 1 if len(number) else 0, len(size)), dtype=np.uint64)
+        np.bitwise_or.at(bits, (number // 64, row), np.uint64(1) << (number % 64).astype(np.uint64))
+        return bits
+
+    def pairs(self, percent: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Surviving pairs (q, p) that belong to this part, sorted by q."""
+        for i in range(0, len(self.n), QUERIES):
+            q, p, _ = self.tree.search(np.arange(i, min(i + QUERIES, len(self.n))), percent)
+            ok = self.same[q] | (self.tile[q] != self.tile[p])
+            q, p = q[ok], p[ok]
+            for bits in self.before:
+                ok = bits[q] & bits[p] == 0
+                q, p = q[ok], p[ok]
+            by = np.argsort(q, kind="stable")
+            yield q[by], p[by]
 
-def _tree_join(percent: int, groups: int, nearest: int):
-    """Candidate pairs; of a set with more than FEW partners in its block only the `nearest`, and the block's name."""
 
-    def joined(t: pa.Table) -> pa.RecordBatch:
-        block, sid, n, points, _, _ = _placed(t, groups)
-        tree = CountTree(block, n, points)
-        pairs, full = [], []
-        for i in range(0, len(n), QUERIES):
-            q, p, bound = tree.search(np.arange(i, min(i + QUERIES, len(n))), percent)
-            ok = sid[q] != sid[p]
-            q, p, bound = q[ok], p[ok], bound[ok]
-            by = np.lexsort((-bound / (n[q] + n[p]), q))
-            q, p = q[by], p[by]
-            rank = np.arange(len(q)) - np.searchsorted(q, q)
-            many = np.bincount(q - i, minlength=QUERIES)[q - i] > FEW if nearest else np.zeros(len(q), dtype=bool)
-            full.append(np.unique(block[q[many]]))
-            keep = ~many | (rank < nearest)
-            pairs.append(np.stack([np.minimum(sid[q], sid[p])[keep], np.maximum(sid[q], sid[p])[keep]], axis=1))
-        ab, full = np.unique(np.concatenate(pairs), axis=0), np.unique(np.concatenate(full))
-        return _rows(np.r_[ab[:, 0], full], np.r_[ab[:, 1], np.zeros_like(full)], np.r_[np.zeros(len(ab), dtype=bool), np.ones(len(full), dtype=bool)])
-
-    return _by_block(joined, 30_000)
+def _flat(column, order: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """A list column's (start, stop) in an order, and its values."""
+    flat = column.combine_chunks()
+    flat = flat if isinstance(flat, pa.ListArray) else flat.chunk(0)
+    ends = flat.offsets.to_numpy()
+    return ends[:-1][order], ends[1:][order], flat.values.to_numpy()
 
 
 def _needed(percent: int, groups: int):
-    """(part, sid) of the members with a survivor in another group: only their shingles are worth carrying.
-
-    Rows carry the parts that their set is in, so a pair that meets in several is left to the first of them.
-    """
+    """(part, sid, bkey, tile, same) of the members with a survivor: only their shingles are worth carrying."""
 
     def joined(t: pa.Table) -> pa.RecordBatch:
-        block, sid, n, points, label, order = _placed(t, groups)
-        listed = t.column(5).to_pylist()
-        homes = [frozenset(listed[i]) for i in order]
-        tree, needed = CountTree(block, n, points), np.zeros(len(n), dtype=bool)
-        for i in range(0, len(n), QUERIES):
-            q, p, _ = tree.search(np.arange(i, min(i + QUERIES, len(n))), percent)
-            across = label[q] != label[p]
-            for x, y in zip(q[across].tolist(), p[across].tolist()):
-                if min(homes[x] & homes[y]) == block[x]:
-                    needed[x] = needed[y] = True
-        return pa.RecordBatch.from_arrays([pa.array(block[needed]), pa.array(sid[needed])], ["part", "sid"])
+        m = _Part(t, groups)
+        needed = np.zeros(len(m.n), dtype=bool)
+        for q, p in m.pairs(percent):
+            needed[q] = needed[p] = True
+        columns = [x[needed] for x in (m.block, m.sid, m.bkey, m.tile, m.same)]
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in columns], ["part", "sid", "bkey", "tile", "same"])
 
-    return _by_block(joined, 30_000)
+    return _by_block(joined, PART_ROWS)
 
 
-def _forest(percent: int, groups: int):
-    """Rows carry their shingles: survivors between groups are verified at once, and of the links only those
-    returned that join two groups, so a block gives fewer rows than it has members."""
+def _verified(percent: int, groups: int):
+    """Rows carry copies and shingles too.  Links that join two groups of the part as (a, b, null); per set the
+    number of rows it links with here as (sid, null, n)."""
 
     def joined(t: pa.Table) -> pa.RecordBatch:
-        block, sid, n, points, label, order = _placed(t, groups)
-        flat = t.column(5).combine_chunks()
-        flat = flat if isinstance(flat, pa.ListArray) else flat.chunk(0)
-        ends, values = flat.offsets.to_numpy(), flat.values.to_numpy().view(np.uint64)  # sorted as such
-        start, stop = ends[:-1][order], ends[1:][order]
-        _, own = np.unique(label, return_inverse=True)
-        root = np.arange(own.max() + 1)
-
-        def find(x):
-            while root[x] != x:
-                root[x] = x = root[root[x]]
-            return x
-
-        tree, links = CountTree(block, n, points), []
-        for i in range(0, len(n), QUERIES):
-            q, p, _ = tree.search(np.arange(i, min(i + QUERIES, len(n))), percent)
-            by = np.argsort(q, kind="stable")
-            q, p = q[by], p[by]
+        m = _Part(t, groups)
+        copies = t.column(8).to_numpy()[m.order]
+        start, stop, values = _flat(t.column(9), m.order)
+        values = values.view(np.uint64)  # sorted as such
+        root, found, links = np.arange(len(m.n)), np.zeros(len(m.n), dtype=np.int64), []
+        for q, p in m.pairs(percent):
             first = np.flatnonzero(np.r_[True, q[1:] != q[:-1]]) if len(q) else []
             for x, others in zip(q[first], np.split(p, first[1:])) if len(q) else ():
-                while (root[root] != root).any():
-                    root = root[root]
-                others = others[root[own[others]] != root[own[x]]]
                 mine = values[start[x] : stop[x]]
                 for j in range(0, len(others), QUERIES):
                     part = others[j : j + QUERIES]
@@ -340,15 +339,19 @@ def _forest(percent: int, groups: int):
                     theirs = np.concatenate([values[start[o] : stop[o]] for o in part])
                     at = np.minimum(np.searchsorted(mine, theirs), len(mine) - 1)
                     shared = np.add.reduceat(mine[at] == theirs, np.r_[0, np.cumsum(sizes)[:-1]], dtype=np.int64)
-                    for o in part[100 * shared >= percent * (len(mine) + sizes - shared)]:
-                        a, b = find(own[x]), find(own[o])
-                        if a != b:
-                            root[b] = a
-                            links.append((min(sid[x], sid[o]), max(sid[x], sid[o])))
+                    part = part[100 * shared >= percent * (len(mine) + sizes - shared)]
+                    found[x] += copies[part].sum()
+                    found[part] += copies[x]
+                    for o in part[root[part] != root[x]]:
+                        if root[o] != root[x]:
+                            root[root == root[o]] = root[x]
+                            links.append((min(m.sid[x], m.sid[o]), max(m.sid[x], m.sid[o])))
         a, b = zip(*links) if links else ((), ())
-        return _rows(a, b, np.zeros(len(links), dtype=bool))
+        some = found > 0
+        none = [None] * int(some.sum())
+        return pa.RecordBatch.from_arrays([pa.array([*a, *m.sid[some]], pa.int64()), pa.array([*b, *none], pa.int64()), pa.array([*[None] * len(a), *found[some]], pa.int64())], ["a", "b", "n"])
 
-    return _by_block(joined, 1 << 22, lambda b: len(b.column(5).flatten()))
+    return _by_block(joined, 1 << 22, lambda b: len(b.column(9).flatten()))
 
 
 def _sets(k: int, wanted, holders):
@@ -392,21 +395,12 @@ def _bitmap(ids: DataFrame, size: int) -> np.ndarray:
     return total
 
 
-def _joined_labels(label: DataFrame, new: DataFrame) -> DataFrame:
-    """(id, label) after the links new(a, b): only the groups they join are contracted again."""
-    a, b = (label.select(F.col("id").alias(x), F.col("label").alias(f"l{x}")) for x in "ab")
-    between = new.join(a, "a", "left").join(b, "b", "left").select(F.coalesce("la", "a").alias("a"), F.coalesce("lb", "b").alias("b"))
-    over = staged(connected_components(between), "labels").select(F.col("id").alias("label"), F.col("label").alias("now"))
-    old = label.join(over, "label", "left").select("id", F.coalesce("now", "label").alias("label"))
-    fresh = over.select(F.col("label").alias("id"), F.col("now").alias("label")).join(label, "id", "left_anti")
-    return old.unionByName(fresh)
-
-
-def ngram_groups(docs: DataFrame, words: int = 5, percent: int = 80, groups: int = 64, counters: int = 1 << 20, tile: int = 4096, nearest: int = 1, filter_bytes: int = 1 << 19) -> DataFrame:
-    """Per row of docs(doc_id, text): doc_id, n_shingles, component_id, n_links (verified links found for its set).
+def ngram_groups(docs: DataFrame, words: int = 5, percent: int = 80, groups: int = 64, counters: int = 1 << 20, tile: int = 1024, nearest: int | None = None, filter_bytes: int = 1 << 19) -> DataFrame:
+    """Per row of docs(doc_id, text): doc_id, n_shingles, component_id, n_links (other rows that its text links with).
 
     Two texts link when 100 * shared >= percent * union over their sets of `words`-word shingles.
-    component_id is the smallest doc_id reachable by links, itself included.
+    component_id is the smallest doc_id reachable by links, itself included.  `nearest` is accepted from older
+    callers and changes nothing: no partner is left out any more.
     """
     spark = docs.sparkSession
     text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
@@ -416,63 +410,39 @@ def ngram_groups(docs: DataFrame, words: int = 5, percent: int = 80, groups: int
     step = counters // CHUNKS
     for r in profile.where("kind = 1").groupBy("doc_id").applyInPandas(_summed, "chunk long, vec binary").collect():
         rarity[r.chunk * step : (r.chunk + 1) * step] = np.frombuffer(r.vec, dtype=np.uint32)
-    nodes = staged(rows.where("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("doc_id"), F.max("n").alias("n"), F.max("vec").alias("vec")), "nodes")
+    nodes = staged(rows.where("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("doc_id"), F.max("n").alias("n"), F.max("vec").alias("vec"), F.count("*").alias("copies")), "nodes")
 
     counts = spark.sparkContext.broadcast(rarity)
     prefix = text.select("text").mapInArrow(_prefixes(words, percent, counts), "key long, sid long, core boolean")
     member = staged(prefix.repartition("key").sortWithinPartitions("key", "sid").mapInArrow(_blocks, "bkey long, sid long").distinct(), "blocks")
     tidied(spark)
 
-    def shingles_of(ends: DataFrame) -> DataFrame:
-        bits = spark.sparkContext.broadcast(_bitmap(ends, filter_bytes))
-        ids = nodes.join(ends, "sid", "left_semi").select("doc_id").where("doc_id IS NOT NULL")
-        holders = spark.sparkContext.broadcast(_bitmap(ids, filter_bytes))
-        sets = text.select("text", "doc_id").mapInArrow(_sets(words, bits, holders), "sid long, shingles array<bigint>").groupBy("sid").agg(F.first("shingles").alias("shingles"))
-        return staged(sets.join(ends, "sid", "left_semi"), "sets")
-
-    def parts(member: DataFrame, tile: int) -> DataFrame:
-        """(part, sid, n, vec, label, bkey): a block of more than `tile` members goes to every pair of its tiles."""
-        large = member.groupBy("bkey").agg(F.count("*").alias("c")).where(F.col("c") > tile)
-        m = member.join(large, "bkey", "left").withColumn("tiles", F.ceil(F.coalesce("c", F.lit(1)) / tile)).join(nodes.select("sid", "n", "vec"), "sid")
-        m = m.select("*", F.pmod(F.xxhash64("sid"), "tiles").alias("t"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)).alias("u"))
-        part = F.when(F.col("tiles") == 1, F.col("bkey")).otherwise(F.xxhash64("bkey", F.least("t", "u"), F.greatest("t", "u")))
-        return m.select(part.alias("part"), "sid", "n", "vec", "label", "bkey")
-
-    rows_of = "a long, b long, crowded boolean"
-    m = parts(member.withColumn("label", F.col("sid")), tile)
-    found = staged(m.drop("bkey").repartition("part").sortWithinPartitions("part").mapInArrow(_tree_join(percent, groups, nearest), rows_of), "found")
-    pairs = staged(found.where("not crowded").select("a", "b").distinct(), "pairs")
-    sets = shingles_of(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct())
-    both = pairs.join(sets.select(F.col("sid").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("sid").alias("b"), F.col("shingles").alias("y")), "b")
-    shared = F.size(F.array_intersect("x", "y"))
-    links = staged(both.where(100 * shared >= percent * (F.size("x") + F.size("y") - shared)).select("a", "b"), "edges")
-    dropped(pairs, sets)
+    # A block of more than `tile` members goes to every pair of its tiles; pairs of one tile belong to that tile's own part.
+    large = member.groupBy("bkey").agg(F.count("*").alias("c")).where(F.col("c") > tile)
+    homes = member.groupBy("sid").agg(F.collect_list("bkey").alias("homes"))  # as many as a set has prefix shingles
+    known = nodes.select("sid", "n", "vec", "copies").join(homes, "sid")
+    m = member.join(F.broadcast(large), "bkey", "left").withColumn("tiles", F.ceil(F.coalesce("c", F.lit(1)) / tile)).join(known, "sid")
+    m = m.withColumn("tile", F.pmod(F.xxhash64("sid"), "tiles")).select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)).alias("u"))
+    part = F.when(F.col("tiles") == 1, F.col("bkey")).otherwise(F.xxhash64("bkey", F.least("tile", "u"), F.greatest("tile", "u")))
+    m = m.select(part.alias("part"), "sid", "n", "vec", "bkey", "tile", (F.col("tile") == F.col("u")).alias("same"), "homes")
+    needed = staged(m.repartition("part").sortWithinPartitions("part").mapInArrow(_needed(percent, groups), "part long, sid long, bkey long, tile long, same boolean"), "needed")
     tidied(spark)
-    label = staged(connected_components(links), "labels")
-    crowded = found.where("crowded").select(F.col("a").alias("part")).distinct()
-    if not crowded.isEmpty():
-        # Every block a crowded part came from is searched again if its members are of several groups.
-        again = m.select("part", "bkey").distinct().join(crowded, "part", "left_semi").select("bkey").distinct()
-        mixed = member.join(again, "bkey", "left_semi").join(label.withColumnsRenamed({"id": "sid"}), "sid", "left").withColumn("label", F.coalesce("label", "sid"))
-        spread = mixed.groupBy("bkey").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi")
-        todo = staged(mixed.join(spread, "bkey", "left_semi").select("bkey", "sid", "label"), "again")
-        m = staged(parts(todo, max(1, tile // 4)).drop("bkey"), "again")
-        homes = m.groupBy("sid").agg(F.collect_set("part").alias("homes"))  # as many as a set has prefix shingles
-        m = m.join(homes, "sid").select("part", "sid", "n", "vec", "label", "homes")
-        needed = staged(m.repartition("part").sortWithinPartitions("part").mapInArrow(_needed(percent, groups), "part long, sid long").distinct(), "needed")
-        sets = shingles_of(needed.select("sid").distinct())
-        of = nodes.join(label.withColumnsRenamed({"id": "sid"}), "sid", "left").select("sid", "n", "vec", F.coalesce("label", "sid").alias("label"))
-        m = needed.join(of.join(sets, "sid"), "sid").select("part", "sid", "n", "vec", "label", "shingles")
-        new = staged(m.repartition("part").sortWithinPartitions("part").mapInArrow(_forest(percent, groups), rows_of).select("a", "b").distinct(), "edges")
-        dropped(sets, todo, needed)
-        tidied(spark)
-        links = links.unionByName(new)
-        label = staged(_joined_labels(label, new), "labels")
-    dropped(member, found)
-
-    degree = links.select(F.explode(F.array("a", "b")).alias("sid")).groupBy("sid").agg(F.count("*").alias("n_links"))
-    named = nodes.select("sid", "doc_id").join(label.withColumnsRenamed({"id": "sid"}), "sid", "left").select("sid", "doc_id", F.coalesce("label", "sid").alias("label"))
+
+    ends = staged(needed.groupBy("sid").agg(F.collect_list(F.struct("part", "bkey", "tile", "same")).alias("at")), "ends")
+    bits = spark.sparkContext.broadcast(_bitmap(ends.select("sid"), filter_bytes))
+    ids = nodes.join(ends, "sid", "left_semi").select("doc_id").where("doc_id IS NOT NULL")
+    holders = spark.sparkContext.broadcast(_bitmap(ids, filter_bytes))
+    sets = text.select("text", "doc_id").mapInArrow(_sets(words, bits, holders), "sid long, shingles array<bigint>").groupBy("sid").agg(F.first("shingles").alias("shingles"))
+    m = sets.join(ends.join(known, "sid"), "sid").select(F.explode("at").alias("spot"), "*")
+    m = m.select("spot.part", "sid", "n", "vec", "spot.bkey", "spot.tile", "spot.same", "homes", "copies", "shingles")
+    found = staged(m.repartition("part").sortWithinPartitions("part").mapInArrow(_verified(percent, groups), "a long, b long, n long"), "found")
+    dropped(member, needed, ends)
+    tidied(spark)
+    label = staged(connected_components(found.where("b IS NOT NULL").select("a", "b")), "labels")
+
+    degree = found.where("b IS NULL").groupBy(F.col("a").alias("sid")).agg(F.sum("n").alias("others"))
+    named = nodes.select("sid", "doc_id", "copies").join(label.withColumnsRenamed({"id": "sid"}), "sid", "left").select("sid", "doc_id", "copies", F.coalesce("label", "sid").alias("label"))
     lowest = named.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    mapped = named.join(lowest, "label").select("sid", "component_id").join(degree, "sid", "left")
+    mapped = named.join(lowest, "label").join(degree, "sid", "left").select("sid", "component_id", (F.col("copies") - 1 + F.coalesce("others", F.lit(0))).alias("n_links"))
     out = rows.select("doc_id", F.col("n").alias("n_shingles"), "sid").join(mapped, "sid", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))

@@ -4,7 +4,7 @@ import hashlib
 import random
 import re
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 import pandas as pd
@@ -99,6 +99,16 @@ def test_ngram_groups_on_the_table(spark):
     assert {r.doc_id: (r.component_id, r.n_shingles) for r in got} == {i: (want[i], len(sets[i])) for i in sets}
 
 
+@pytest.mark.parametrize("tile,percent", [(1024, 85), (8, 60)])
+def test_ngram_join_counts_every_link(spark, tile, percent):
+    rows = near_copies(40, 30, 90, 0.015, 8)
+    _, links, want = brute_groups(rows, 4, percent)
+    n = Counter(i for x in links for i in x)
+    got = ngram_join.ngram_groups(spark.createDataFrame(rows, "doc_id long, text string"), words=4, percent=percent, tile=tile).collect()
+    assert {r.doc_id: (r.component_id, r.n_links) for r in got} == {i: (want[i], n[i]) for i, _ in rows}
+    assert max(n.values()) > 15
+
+
 def test_ngram_edges(spark):
     rows = edge_rows()
     got = ngram_join.ngram_groups(docs(spark, rows), words=4, percent=85).collect()
