@@ -47,3 +47,10 @@ def test_approximate_aggregates_stay_within_bounds(spark):
     exact = {r.event_type: r.median for r in QUERIES["agg_percentile"](spark, SF).collect()}
     near = {r.event_type: r.median for r in QUERIES["agg_percentile_approx"](spark, SF).collect()}
     assert all(abs(near[k] - m) <= 0.02 * m + 0.1 for k, m in exact.items())
+
+
+def test_frontier_holds_no_level_in_its_plan(spark):
+    ring = links(spark, [(i, (i + 1) % 24) for i in range(24)]).withColumn("event_id", F.lit(1))
+    found = network.hop_distances_frontier(ring, 14)
+    assert "Join" not in found._jdf.queryExecution().toString()
+    assert sorted(map(tuple, found.collect())) == sorted(map(tuple, network.hop_distances(ring).collect()))
