@@ -20,7 +20,7 @@ def oracles(with_, net: str, trips: str, err: str, stops: str) -> dict[str, str]
         "scan_json": "SELECT o_orderstatus, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders GROUP BY 1",
         "scan_orc": "SELECT * FROM supplier",
         "scan_text": with_(net, "SELECT e.event_id, e.day, e.slot, e.minutes, string_agg(DISTINCT r.line::VARCHAR, '+' ORDER BY r.line::VARCHAR) AS lines FROM ev e JOIN removed r USING (event_id) GROUP BY ALL"),
-        "inline_values": "SELECT * FROM (VALUES (1, 'cut'), (2, 'long')) t(code, kind)",
+        "inline_values": "SELECT kind, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem JOIN (VALUES ('R', 'returned'), ('A', 'accepted'), ('N', 'neither')) t(code, kind) ON l_returnflag = code GROUP BY 1",
         "sink_partitioned": "SELECT p_brand, p_type, count(*) AS n FROM part WHERE p_brand = 'Brand#13' GROUP BY 1, 2",
         "sink_bucketed": "SELECT c_nationkey, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1",
         "filter_rlike": "SELECT p_partkey, p_name FROM part WHERE regexp_matches(p_name, '^c.*t$')",

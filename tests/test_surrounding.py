@@ -1,5 +1,6 @@
 """Small fixtures for operators whose edge cases the given tables do not hold."""
 
+import pytest
 from pyspark.sql import functions as F
 
 from railimpact.operators import announcements, impact, network
@@ -54,3 +55,8 @@ def test_frontier_holds_no_level_in_its_plan(spark):
     found = network.hop_distances_frontier(ring, 14)
     assert "Join" not in found._jdf.queryExecution().toString()
     assert sorted(map(tuple, found.collect())) == sorted(map(tuple, network.hop_distances(ring).collect()))
+
+
+@pytest.mark.parametrize("name,table", [("inline_values", "lineitem.parquet")])
+def test_query_reads_a_given_table(spark, name, table):
+    assert [f.split("/")[-1] for f in QUERIES[name](spark, SF).inputFiles()] == [table]
