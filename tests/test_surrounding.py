@@ -57,6 +57,6 @@ def test_frontier_holds_no_level_in_its_plan(spark):
     assert sorted(map(tuple, found.collect())) == sorted(map(tuple, network.hop_distances(ring).collect()))
 
 
-@pytest.mark.parametrize("name,table", [("major_events", "events.parquet"), ("inline_values", "lineitem.parquet")])
+@pytest.mark.parametrize("name,table", [("gen_sequence", "events.parquet"), ("major_events", "events.parquet"), ("inline_values", "lineitem.parquet")])
 def test_query_reads_a_given_table(spark, name, table):
     assert [f.split("/")[-1] for f in QUERIES[name](spark, SF).inputFiles()] == [table]
