@@ -4,6 +4,8 @@ import random
 import re
 from collections import defaultdict
 
+from pyspark.sql import functions as F
+
 from railimpact.llm import line_dedup
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
@@ -45,6 +47,19 @@ def test_near_lines_are_found_whatever_their_word_fingerprint(spark):
     assert sum(got[i] == "" for i in range(1, len(lines), 2)) == pairs
 
 
+def test_verification_is_exact_at_every_length(spark):
+    """Lines of which no four words in a row agree and that do not stand word by word under each other."""
+    r = random.Random(5)
+    rows = []
+    for n in (30, 90, 300):
+        w = ["".join(r.choice("abcdefghijklmnop") for _ in range(11)) for _ in range(n)]
+        rows.append((" ".join(w), " ".join(["q", *[x[:-1] + "z" if i % 3 == 0 else x for i, x in enumerate(w)]]), True))
+        rows.append((" ".join(w), " ".join(["q", *[x[:-4] + "zzzz" if i % 3 == 0 else x for i, x in enumerate(w)]]), False))
+    near = line_dedup.similar(F.col("x"), F.col("y"), 90)
+    got = spark.createDataFrame([(x, y) for x, y, _ in rows], "x string, y string").select("x", "y", near.alias("near")).collect()
+    assert [(x.x, x.y, x.near) for x in got] == rows and all(close(x, y) == want for x, y, want in rows[:2])
+
+
 def test_a_crowded_gram_loses_no_pair(spark):
     r = random.Random(4)
     word = lambda: "".join(r.choice("abcdefgh") for _ in range(6))
