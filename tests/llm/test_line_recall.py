@@ -87,3 +87,12 @@ def test_short_repeats_of_the_table(spark):
     out = line_dedup.dedup_lines(spark.read.parquet(f"{SF01}/documents.parquet")).where("text IS NOT NULL").collect()
     left = [x for r in out for x in map(norm, r.text.split("\n")) if 0 < len(x) < 20]
     assert sorted(left) == sorted(x for x, c in n.items() if c) and sum(n.values()) > len(left)
+
+
+def test_a_passage_said_once_less_often_is_found(spark):
+    """Every word stands 20 times in one line and 19 times in the other, and no other line holds as much of it."""
+    r = random.Random(8)
+    passage = " ".join("".join(r.choice("abcdefghijklmnop") for _ in range(7)) for _ in range(30))
+    junk = " ".join([passage.split()[0], *["".join(r.choice("qrstuvwxyz") for _ in range(7)) for _ in range(29)]])
+    lines = [" ".join([passage] * 20), " ".join([passage] * 19), " ".join([junk] * 20)]
+    assert texts(spark, lines) == {0: lines[0], 1: "", 2: lines[2]}
