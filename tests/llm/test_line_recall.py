@@ -2,6 +2,7 @@
 
 import random
 import re
+import time
 from collections import defaultdict
 
 from pyspark.sql import functions as F
@@ -96,3 +97,34 @@ def test_a_passage_said_once_less_often_is_found(spark):
     junk = " ".join([passage.split()[0], *["".join(r.choice("qrstuvwxyz") for _ in range(7)) for _ in range(29)]])
     lines = [" ".join([passage] * 20), " ".join([passage] * 19), " ".join([junk] * 20)]
     assert texts(spark, lines) == {0: lines[0], 1: "", 2: lines[2]}
+
+
+def test_long_lines_of_one_passage_are_not_measured_whole(spark):
+    """One passage 150 times, and with one word changed and one added each time: no run of words stands once in a line."""
+    r = random.Random(3)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(7))
+    w = [word() for _ in range(75)]
+    v = [*w[:20], word(), *w[21:50], word(), *w[50:]]
+    far = ["".join(r.choice("qrstuvwxyz") for _ in range(7)) if i % 3 == 0 else x for i, x in enumerate(w)]
+    rows = [(" ".join(w * 150), " ".join(z * 150)) for z in (v, far)]
+    table = spark.createDataFrame(rows, "x string, y string").coalesce(1)
+    began = time.time()
+    assert [x.near for x in table.select(line_dedup.similar(F.col("x"), F.col("y"), 90).alias("near")).collect()] == [True, False]
+    # As a whole, a pair of 90,000 signs costs a minute.
+    assert time.time() - began < 30
+
+
+def test_bounds_never_contradict_the_distance(spark):
+    r = random.Random(6)
+    rows = []
+    for _ in range(60):
+        x = "".join(r.choice("etaoin éß,z ") for _ in range(r.choice([0, 1, 30, 90])))
+        y = list(x)
+        for _ in range(r.randrange(9)):
+            at = r.randrange(len(y) + 1)
+            y[at : at + r.randrange(3)] = r.choice(["", "q", "ü ", "et"])
+        rows.append((x, "".join(y)))
+    t = line_dedup._between(F.col("x"), F.col("y"))
+    unlike = line_dedup._unlike(line_dedup._letters(F.col("x")), line_dedup._letters(F.col("y")))
+    for g in spark.createDataFrame(rows, "x string, y string").select("x", "y", t.alias("t"), unlike.alias("n")).collect():
+        assert g.n <= edits(g.x, g.y) == edits(g.t.u, g.t.v)
